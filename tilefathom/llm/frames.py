@@ -10,6 +10,7 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -30,7 +31,7 @@ def partitions_for(spark: SparkSession, rows: int = 0, rows_each: int = 1) -> in
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // rows_each))
 
 
-def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str | StructType) -> DataFrame:
     """mapInArrow with a function of one batch; empty batches are passed over."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -44,14 +45,15 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBa
 FILTER_BITS = 1 << 23
 
 
-def maybe_among(df: DataFrame, ids: DataFrame, key: str = "doc_id") -> DataFrame:
-    """Rows of df whose key may be among ids (one column of that name): all that are, and few others.
+def maybe_among(df: DataFrame, ids: DataFrame, key: str = "doc_id", split: bool = False):
+    """Rows of df whose key may be among ids (one column of that name): all that are, and few others. split: also the rest of df.
 
     A bit map of FILTER_BITS is broadcast as at most FILTER_BITS / 64 rows, a bound that doesn't depend on the data. With far more
     ids than bits it lets all rows through, which costs a shuffle of them and changes no result: an exact join must follow.
     """
     place = F.pmod(F.xxhash64(key), F.lit(FILTER_BITS))
     bits = ids.select(place.alias("__p")).groupBy(F.shiftright("__p", 6).alias("__slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(__p & 63 as int))")).alias("__bits"))
-    marked = df.withColumn("__p", place)
-    joined = marked.join(F.broadcast(bits), F.shiftright("__p", 6) == F.col("__slot"))
-    return joined.filter(F.expr("(shiftright(__bits, cast(__p & 63 as int)) & 1L) = 1")).select(*df.columns)
+    joined = df.withColumn("__p", place).join(F.broadcast(bits), F.shiftright("__p", 6) == F.col("__slot"), "left" if split else "inner")
+    hit = F.expr("coalesce(shiftright(__bits, cast(__p & 63 as int)) & 1L, 0L) = 1")
+    found = joined.filter(hit).select(*df.columns)
+    return (found, joined.filter(~hit).select(*df.columns)) if split else found
