@@ -262,7 +262,7 @@ def _links(docs: DataFrame, reps: DataFrame, clusters: DataFrame, percent: int,
 
 
 def near_duplicates(
-    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 8, tokens: int = TOKENS, node_rows: int = 1000, depth: int = 3, cluster_rows: int = 1000, slack: float = 4.0
+    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 8, tokens: int = TOKENS, node_rows: int = 1000, depth: int = 2, cluster_rows: int = 1000, slack: float = 4.0
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each row of docs(doc_id, text)."""
     parts = partitions_for(docs.sparkSession)
