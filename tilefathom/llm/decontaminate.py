@@ -92,7 +92,29 @@ def _among(x: np.ndarray, known: np.ndarray) -> np.ndarray:
     return out
 
 
-_SCHEMA = "doc_id {kind}, n_words long, n_hit long, item_ids array<string>"
+def scan_column(index: TestIndex, column: pa.Array) -> tuple[np.ndarray, np.ndarray, list[list[str]]]:
+    """(words, words hit, item ids with occurring windows) of each text."""
+    n_words, n_hit, items = [], [], []
+    for i, j, words in K.word_slices(column, K.ALPHANUMERIC):
+        hashes = words.hashes(lower=True)
+        delta = np.zeros(len(hashes) + 1, np.int64)
+        pairs = [np.zeros((0, 2), np.int64)]
+        owner = words.owner
+        for n, at, row in index.hits(words, hashes):
+            np.add.at(delta, at, 1)
+            np.add.at(delta, at + n, -1)
+            _, first, found = index.windows[n]
+            length = first[row + 1] - first[row]
+            pairs.append(np.stack([np.repeat(owner[at], length), found[K.ragged(first[row], length)]], axis=1))
+        hit = np.concatenate([[0], np.cumsum(np.cumsum(delta[:-1]) > 0)])
+        n_words.append(np.diff(words.first))
+        n_hit.append(hit[words.first[1:]] - hit[words.first[:-1]])
+        own: list[list[str]] = [[] for _ in range(j - i)]
+        for d, t in np.unique(np.concatenate(pairs), axis=0).tolist():
+            if index.ids[t] is not None:
+                own[d].append(index.ids[t])
+        items += [sorted(set(x)) for x in own]
+    return np.concatenate(n_words), np.concatenate(n_hit), items
 
 
 def _scan(docs: DataFrame, index: TestIndex) -> DataFrame:
@@ -100,30 +122,10 @@ def _scan(docs: DataFrame, index: TestIndex) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(index)
 
     def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        index = shared.value
-        n_words, n_hit, items = [], [], []
-        for i, j, words in K.word_slices(part.column(1), K.ALPHANUMERIC):
-            hashes = words.hashes(lower=True)
-            delta = np.zeros(len(hashes) + 1, np.int64)
-            pairs = [np.zeros((0, 2), np.int64)]
-            owner = words.owner
-            for n, at, row in index.hits(words, hashes):
-                np.add.at(delta, at, 1)
-                np.add.at(delta, at + n, -1)
-                _, first, found = index.windows[n]
-                length = first[row + 1] - first[row]
-                pairs.append(np.stack([np.repeat(owner[at], length), found[K.ragged(first[row], length)]], axis=1))
-            hit = np.concatenate([[0], np.cumsum(np.cumsum(delta[:-1]) > 0)])
-            n_words.append(np.diff(words.first))
-            n_hit.append(hit[words.first[1:]] - hit[words.first[:-1]])
-            own: list[list[str]] = [[] for _ in range(j - i)]
-            for d, t in np.unique(np.concatenate(pairs), axis=0).tolist():
-                if index.ids[t] is not None:
-                    own[d].append(index.ids[t])
-            items += [sorted(set(x)) for x in own]
-        yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.concatenate(n_words)), pa.array(np.concatenate(n_hit)), pa.array(items, pa.list_(pa.string()))], ["doc_id", "n_words", "n_hit", "item_ids"])
-
-    return map_arrow(docs, batch, _SCHEMA.format(kind=kind))
+        n_words, n_hit, items = scan_column(shared.value, part.column(1))
+        yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n_words), pa.array(n_hit), pa.array(items, pa.list_(pa.string()))], ["doc_id", "n_words", "n_hit", "item_ids"])
+
+    return map_arrow(docs, batch, f"doc_id {kind}, n_words long, n_hit long, item_ids array<string>")
 
 
 def _shuffled(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFrame:
@@ -159,7 +161,7 @@ def _shuffled(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFra
 
     schema = "id {}, start long, length int, print long, whole long"
     short: list[int] = []
-    tests = stash(map_arrow(items.select(F.col("item_id").cast("string").alias("id"), "text"), rows("items", "windows"), schema.format("string")), "test-windows")
+    tests = stash(map_arrow(items.select(F.col("item_id").alias("id"), "text"), rows("items", "windows"), schema.format("string")), "test-windows")
     short = [r[0] for r in tests.select("length").distinct().filter(F.col("length") < window).collect()]  # at most window - 1 numbers
     prints = map_arrow(docs, rows("docs", "prints"), schema.format(kind)).select("id", "length", "print")
     hit_docs = stash(prints.join(tests.select("length", "print").distinct(), ["length", "print"], "left_semi").select(F.col("id").alias("doc_id")).distinct(), "hit-docs")
@@ -174,19 +176,40 @@ def _shuffled(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFra
     return joined.select("doc_id", "n_words", F.coalesce("n_hit", F.lit(0)).alias("n_hit"), F.coalesce("item_ids", F.array().cast("array<string>")).alias("item_ids"))
 
 
+def _index(items: DataFrame, window: int, k: int, broadcast_bytes: int) -> TestIndex | None:
+    """The index of the test items, or None if their texts are over broadcast_bytes."""
+    size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    if size > broadcast_bytes:
+        return None
+    found = items.distinct().collect()  # of checked size
+    return TestIndex([r[0] for r in found], [r[1] for r in found], window, k)
+
+
+def _texts(items: DataFrame) -> DataFrame:
+    return items.filter("text is not null").select(F.col("item_id").cast("string").alias("item_id"), "text")
+
+
 def contamination(docs: DataFrame, items: DataFrame, window: int = 13, k: int = 5, share: int = 20, broadcast_bytes: int = BROADCAST_BYTES, strategy: str = "auto") -> DataFrame:
     """(doc_id, n_words, n_hit, item_ids, contaminated) of each row of docs(doc_id, text) against items(item_id, text).
 
     contaminated: n_hit > 0 and share * n_hit >= n_words. The "shuffle" strategy takes doc_id as unique.
     """
-    docs = docs.select("doc_id", "text")
-    items = items.select("item_id", "text").filter("text is not null")
-    if strategy == "auto":
-        size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-        strategy = "broadcast" if size <= broadcast_bytes else "shuffle"
-    if strategy == "broadcast":
-        found = items.select(F.col("item_id").cast("string").alias("item_id"), "text").distinct().collect()  # of checked size
-        hits = _scan(docs, TestIndex([r[0] for r in found], [r[1] for r in found], window, k))
-    else:
-        hits = _shuffled(docs, items.distinct(), window, k)
+    docs, items = docs.select("doc_id", "text"), _texts(items)
+    index = None if strategy == "shuffle" else _index(items, window, k, broadcast_bytes if strategy == "auto" else 1 << 62)
+    hits = _scan(docs, index) if index else _shuffled(docs, items.distinct(), window, k)
     return hits.withColumn("contaminated", (F.col("n_hit") > 0) & (share * F.col("n_hit") >= F.col("n_words")))
+
+
+def decontaminated(docs: DataFrame, items: DataFrame, window: int = 13, k: int = 5, share: int = 20, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """The rows of docs that aren't contaminated, with all their columns."""
+    index, at = _index(_texts(items), window, k, broadcast_bytes), docs.columns.index("text")
+    if index is None:
+        gone = stash(contamination(docs, items, window, k, share, strategy="shuffle").filter("contaminated").select("doc_id"), "contaminated")
+        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    shared = docs.sparkSession.sparkContext.broadcast(index)
+
+    def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        n_words, n_hit, _ = scan_column(shared.value, part.column(at))
+        yield part.filter(pa.array((n_hit == 0) | (share * n_hit < n_words)))
+
+    return map_arrow(docs, batch, docs.schema)

@@ -16,6 +16,15 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language_id import identify, train
+    from .samples import crc_fold
+
+    docs = _table(spark, sf_dir, "documents")
+    found = identify(docs, train(docs, crc_fold("doc_id", 5) != 0))
+    return found.select("doc_id", (crc_fold("doc_id", 5) == 0).alias("held_out"), "lang_pred", "score")
+
+
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .decontaminate import contamination
 
@@ -44,12 +53,36 @@ def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .samples import crc_fold
+    from .toxicity import score, train
+
+    docs = _table(spark, sf_dir, "documents")
+    found = score(docs, train(docs, _table(spark, sf_dir, "labels"), crc_fold("doc_id", 3) != 1))
+    return found.select("doc_id", (crc_fold("doc_id", 3) == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import packed_documents
 
     return packed_documents(_table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"))
 
 
+def op8_kd_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .kd_search import top_k
+
+    return top_k(_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, 20)
+
+
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import score, train
+    from .samples import crc_fold
+
+    docs = _table(spark, sf_dir, "documents")
+    found = score(docs, train(docs, _table(spark, sf_dir, "labels"), crc_fold("doc_id", 5) != 0))
+    return found.select("doc_id", (crc_fold("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
 def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .near_dedup import near_duplicates
 
