@@ -53,9 +53,10 @@ def sort_tile_codes(df: DataFrame, dims: Sequence[str], tiles: int) -> DataFrame
 
 
 def morton_key(dims: Sequence[str], lo: Sequence[float], hi: Sequence[float], bits: int | None = None) -> Column:
-    """Bits of the quantised coordinates, interleaved."""
-    bits = bits or min(16, 62 // len(dims))
-    cells = [F.least(F.lit((1 << bits) - 1), F.floor((F.col(c) - a) / ((b - a) or 1.0) * (1 << bits))).cast("long") for c, a, b in zip(dims, lo, hi, strict=True)]
+    """Bits of the quantised coordinates, interleaved; of more axes than the key has bits only the first take part."""
+    bits = bits or max(1, min(16, 62 // len(dims)))
+    dims = dims[: 62 // bits]
+    cells = [F.least(F.lit((1 << bits) - 1), F.floor((F.col(c) - a) / ((b - a) or 1.0) * (1 << bits))).cast("long") for c, a, b in zip(dims, lo, hi, strict=False)]
     parts = [F.shiftleft(F.shiftright(x, b).bitwiseAND(F.lit(1)), b * len(dims) + i) for b in range(bits) for i, x in enumerate(cells)]
     return reduce(lambda a, b: a.bitwiseOR(b), parts)
 
