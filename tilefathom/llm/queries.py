@@ -94,4 +94,7 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """SQL of the operators that SQL can express; the other queries are tested against plain versions, round trips or held-out labels."""
+    from .oracles import ORACLE
+
+    return dict(ORACLE)
