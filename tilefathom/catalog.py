@@ -603,6 +603,87 @@ def _(spark, sf_dir):
     return ps.df.select(F.col("c_mktsegment").alias("group"), SCORES["dist"][0]().column(ps.dims).alias("value")).groupBy("group").agg(sqlsurface.median_rank("value").alias("value"))
 
 
+@query("phi_list_outer", f"WITH r AS ({ranked_sql('orders2', SCORES['dist'][1], [250_000, 500_000])}) SELECT w.phi_ppm::BIGINT AS phi_ppm, r.value FROM (VALUES (100000), (250000), (500000)) AS w(phi_ppm) LEFT JOIN r ON r.phi_ppm = w.phi_ppm")
+def _(spark, sf_dir):
+    """A list of fractions with the answers that are known; the others stay null."""
+    known = answer_all(spark, sf_dir, "orders2", SCORES["dist"][0](), "window", ["0.25", "0.5"]).select("phi_ppm", "value")
+    return spark.createDataFrame([(100_000,), (250_000,), (500_000,)], "phi_ppm long").join(known, "phi_ppm", "left")
+
+
+@query("label_coverage", "SELECT coalesce(l.toxic, -1)::BIGINT AS toxic, count(d.doc_id)::BIGINT AS docs, count(l.doc_id)::BIGINT AS labelled FROM documents AS d FULL JOIN labels AS l ON d.doc_id = l.doc_id GROUP BY 1")
+def _(spark, sf_dir):
+    d, m = table(spark, sf_dir, "documents").select("doc_id"), table(spark, sf_dir, "labels").select(F.col("doc_id").alias("l_id"), "toxic")
+    return d.join(m, F.col("doc_id") == F.col("l_id"), "full").groupBy(F.coalesce(F.col("toxic").cast("long"), F.lit(-1)).cast("long").alias("toxic")).agg(F.count("doc_id").alias("docs"), F.count("l_id").alias("labelled"))
+
+
+@query("points_in_boxes", f"SELECT b.box::INTEGER AS box, count(*)::BIGINT AS cnt FROM ({D.normalised_sql('orders2')}) AS p JOIN (VALUES (0, 0.1, 0.3, 0.2, 0.6), (1, 0.25, 0.5, 0.0, 1.0), (2, 0.9, 1.0, 0.9, 1.0)) AS b(box, x0, x1, y0, y1) ON c0 BETWEEN x0 AND x1 AND c1 BETWEEN y0 AND y1 GROUP BY 1")
+def _(spark, sf_dir):
+    """An interval join of points with a few boxes, by cells of the first axis: an equi-join on cells, then the exact condition."""
+    boxes = spark.createDataFrame([(0, 0.1, 0.3, 0.2, 0.6), (1, 0.25, 0.5, 0.0, 1.0), (2, 0.9, 1.0, 0.9, 1.0)], "box int, x0 double, x1 double, y0 double, y1 double")
+    celled = boxes.withColumn("cell", F.explode(F.sequence(F.floor(F.col("x0") * 32), F.floor(F.col("x1") * 32))))
+    points = D.point_set(spark, sf_dir, "orders2").df.withColumn("cell", F.floor(F.col("c0") * 32))
+    return points.join(F.broadcast(celled), "cell").filter("c0 between x0 and x1 and c1 between y0 and y1").groupBy("box").agg(F.count("*").alias("cnt"))
+
+
+@query("spend_by_merge_join", "SELECT o_orderpriority, count(*)::BIGINT AS lines, max(l_extendedprice) AS dearest FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+def _(spark, sf_dir):
+    """Two large tables on their common key: both sides sorted by it."""
+    orders, lines = table(spark, sf_dir, "orders").select("o_orderkey", "o_orderpriority"), table(spark, sf_dir, "lineitem").select("l_orderkey", "l_extendedprice")
+    return lines.join(orders.hint("merge"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.max("l_extendedprice").alias("dearest"))
+
+
+@query("customers_without_orders", "SELECT c_mktsegment, count(*)::BIGINT AS cnt FROM customer ANTI JOIN orders ON c_custkey = o_custkey GROUP BY 1")
+def _(spark, sf_dir):
+    return table(spark, sf_dir, "customer").join(table(spark, sf_dir, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").groupBy("c_mktsegment").agg(F.count("*").alias("cnt"))
+
+
+@query("grouping_sets", f"SELECT c_mktsegment, c_nationkey, count(*)::BIGINT AS cnt FROM ({D.normalised_sql('customer2')}) AS p GROUP BY GROUPING SETS ((c_mktsegment), (c_nationkey), ())")
+def _(spark, sf_dir):
+    D.point_set(spark, sf_dir, "customer2").df.createOrReplaceTempView("customer_points")
+    return spark.sql("SELECT c_mktsegment, c_nationkey, count(*) AS cnt FROM customer_points GROUP BY GROUPING SETS ((c_mktsegment), (c_nationkey), ())")
+
+
+@query("bound_slack")
+def _(spark, sf_dir):
+    from .sources.tiles import bound_slack
+
+    tt = D.tile_tree(spark, sf_dir, "orders2")
+    parts = [bound_slack(tt, make()).agg(F.avg("slack").alias("mean_slack"), F.max("slack").alias("largest")).select(F.lit(n).alias("score"), "*") for n, (make, _) in SCORES.items() if n in ("dist", "linear_neg", "nearest4", "furthest4")]
+    out = parts[0]
+    for x in parts[1:]:
+        out = out.unionByName(x)
+    return out
+
+
+@query("stream_sessions")
+def _(spark, sf_dir):
+    """Sessions of users with a gap of 30 minutes; a batch of a file, so those that the watermark has closed."""
+    stream = stream_files(spark, f"{sf_dir}/events.parquet", table(spark, sf_dir, "events").schema)
+    path = S.run_to_versions(S.session_counts(stream, F.col("ts"), "user_id", "30 minutes", "1 hour"), "append")
+    return S.latest(spark, path, ("key", "start"), complete=False)
+
+
+@query("wave_report")
+def _(spark, sf_dir):
+    """Waves, tiles opened and tiles scanned at the end, for pruning in waves on three sets."""
+    from .operators.prune import WaveReport, rank_prune
+
+    rows = []
+    for s in ("orders2", "events2", "lineitem2t"):
+        report = WaveReport()
+        rank_prune(D.tile_tree(spark, sf_dir, s), SCORES["dist"][0](), "0.5", finish_rows=1000, report=report)
+        rows.append((s, report.waves, report.tiles, report.tiles_opened, report.tiles_finished))
+    return spark.createDataFrame(rows, "set_name string, waves int, tiles long, opened long, finished long")
+
+
+@query("secant_probes")
+def _(spark, sf_dir):
+    from .operators.secant import probes
+
+    rows = [(rule, *p) for rule in ("none", "illinois") for p in probes(D.tile_tree(spark, sf_dir, "orders2"), SCORES["dist"][0](), "0.5", rule, 25)]
+    return spark.createDataFrame(rows, "rule string, round int, lambda double, cnt long, straddling long")
+
+
 @query("as_of_versions")
 def _(spark, sf_dir):
     stamps = spark.createDataFrame([(i, i * 10) for i in range(5)], "version int, written long")
