@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 
+from .keyindex import Growing, KeyIndex
+
 Params = dict[str, np.ndarray]
 
 
@@ -93,27 +97,26 @@ class Memo:
     """A bounded table of float rows by 64-bit key, kept by a Python worker."""
 
     def __init__(self, most: int):
-        self.most = most
-        self.keys, self.rows = np.zeros(0, np.uint64), None
-
-    def missing(self, unique: np.ndarray) -> np.ndarray:
-        """Indices of the sorted keys that aren't there; the table is emptied first if they wouldn't fit."""
-        if len(self.keys):
-            at = np.minimum(np.searchsorted(self.keys, unique), len(self.keys) - 1)
-            lost = np.flatnonzero(self.keys[at] != unique)
-            if len(self.keys) + len(lost) <= self.most:
-                return lost
-            self.keys, self.rows = np.zeros(0, np.uint64), None
-        return np.arange(len(unique))
-
-    def add(self, keys: np.ndarray, rows: np.ndarray) -> None:
-        both = np.concatenate([self.keys, keys])
-        order = np.argsort(both, kind="stable")
-        self.keys = both[order]
-        self.rows = (rows if self.rows is None else np.concatenate([self.rows, rows]))[order]
-
-    def places(self, unique: np.ndarray) -> np.ndarray:
-        return np.searchsorted(self.keys, unique)
+        self.index = KeyIndex(most)
+        self._rows: Growing | None = None
+
+    @property
+    def rows(self) -> np.ndarray:
+        return self._rows.rows
+
+    def _forget(self) -> None:
+        self._rows = None
+
+    def places(self, unique: np.ndarray, compute: Callable[[np.ndarray], np.ndarray]) -> np.ndarray:
+        """Rows of different keys; compute gives the rows of those (by their indices) that aren't there."""
+
+        def learn(new: np.ndarray) -> None:
+            rows = compute(new)
+            if self._rows is None:
+                self._rows = Growing(np.float32, rows.shape[1])
+            self._rows.append(rows)
+
+        return self.index.rows_of(unique, learn, self._forget)
 
 
 _MEMOS: dict[str, Memo] = {}

@@ -147,10 +147,7 @@ def identify(docs: DataFrame, network: ByteNetwork | None, most_memo: int = 1_00
                 if not len(start):
                     continue
                 unique, where, back = np.unique(K.span_hashes(words.data, start, start + length), return_index=True, return_inverse=True)
-                new = memo.missing(unique)
-                if len(new):
-                    memo.add(unique[new], network.unit_sums(words.data, start[where[new]], length[where[new]]))
-                at = memo.places(unique)[back]
+                at = memo.places(unique, lambda new, w=words, a=start, n=length, x=where: network.unit_sums(w.data, a[x[new]], n[x[new]]))[back]
                 filled = np.flatnonzero(np.diff(first))
                 sums = np.add.reduceat(memo.rows[at], first[:-1][filled], axis=0, dtype=np.float64)
                 means[i + filled] = sums / sums.sum(axis=1, keepdims=True)

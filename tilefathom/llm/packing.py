@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +28,7 @@ from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .frames import map_arrow, stash
+from .keyindex import Growing, KeyIndex
 from .token_counts import load_tokenizer
 
 CAPACITY, END_ID = 4096, 1
@@ -40,6 +42,7 @@ class WordIds:
 
     def __init__(self, path: str):
         self.tokenizer = load_tokenizer(path)
+        self.index = KeyIndex(self.MOST_WORDS)
         self.forget()
 
     @classmethod
@@ -49,40 +52,25 @@ class WordIds:
         return _LOADED[path]
 
     def forget(self) -> None:
-        self.known, self.begin, self.length, self.ids = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint16)
-
-    def _learn(self, hashes: np.ndarray, words: list[str]) -> None:
-        if len(self.known) + len(words) > self.MOST_WORDS:
-            self.forget()
-        found = [e.ids for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
-        length = np.fromiter(map(len, found), np.int64, len(found))
-        ids = np.fromiter((x for e in found for x in e), np.uint32, int(length.sum()))
-        begin = len(self.ids) + np.cumsum(length) - length
-        known = np.concatenate([self.known, hashes])
-        order = np.argsort(known, kind="stable")
-        self.known, self.begin, self.length = known[order], np.concatenate([self.begin, begin])[order], np.concatenate([self.length, length])[order]
-        self.ids = np.concatenate([self.ids.astype(np.uint32, copy=False), ids])
+        self.begin, self.length, self.ids = Growing(np.int64), Growing(np.int64), Growing(np.uint32)
 
     def of_slice(self, words: K.Words) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts of a slice one after the other, number of ids of each text)."""
-        hashes = words.hashes()
-        unique, where, back = np.unique(hashes, return_index=True, return_inverse=True)
-        fresh = np.flatnonzero(~self._has(unique))
-        if len(self.known) + len(fresh) > self.MOST_WORDS:
-            self.forget()
-            fresh = np.arange(len(unique))
-        if len(fresh):
+        unique, where, back = np.unique(words.hashes(), return_index=True, return_inverse=True)
+
+        def learn(new: np.ndarray) -> None:
             raw = words.data.tobytes()
-            self._learn(unique[fresh], [raw[a:b].decode() for a, b in zip(words.start[where[fresh]].tolist(), words.end[where[fresh]].tolist(), strict=True)])
-        at = np.searchsorted(self.known, unique)[back]
-        length = self.length[at]
+            own = [raw[a:b].decode() for a, b in zip(words.start[where[new]].tolist(), words.end[where[new]].tolist(), strict=True)]
+            found = [e.ids for e in self.tokenizer.encode_batch_fast(own, add_special_tokens=False)]
+            length = np.fromiter(map(len, found), np.int64, len(found))
+            self.begin.append(self.ids.size + np.cumsum(length) - length)
+            self.length.append(length)
+            self.ids.append(np.fromiter(chain.from_iterable(found), np.uint32, int(length.sum())))
+
+        at = self.index.rows_of(unique, learn, self.forget)[back]
+        length = self.length.rows[at]
         total = np.concatenate([[0], np.cumsum(length)])
-        return self.ids[K.ragged(self.begin[at], length)].astype(np.uint32), np.diff(total[words.first])
-
-    def _has(self, hashes: np.ndarray) -> np.ndarray:
-        if not len(self.known):
-            return np.zeros(len(hashes), bool)
-        return self.known[np.minimum(np.searchsorted(self.known, hashes), len(self.known) - 1)] == hashes
+        return self.ids.rows[K.ragged(self.begin.rows[at], length)], np.diff(total[words.first])
 
 
 def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:

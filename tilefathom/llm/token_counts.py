@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 
 from . import textkernel as K
 from .frames import map_arrow
+from .keyindex import Growing, KeyIndex
 
 #: white space of which not every reader says the same, or that is not ASCII
 _OTHER_SPACE = re.compile("[\x1c-\x1f\x85\xa0 ᠎ -     　]")
@@ -50,6 +51,7 @@ class Counter:
     def __init__(self, path: str, chunk_chars: int, overlap_chars: int):
         self.tokenizer = load_tokenizer(path)
         self.chunk, self.overlap = chunk_chars, overlap_chars
+        self.index = KeyIndex(MEMO_UNITS)
         self.forget()
 
     @classmethod
@@ -60,19 +62,10 @@ class Counter:
         return _LOADED[key]
 
     def forget(self) -> None:
-        self.known, self.counts = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.counts = Growing(np.int64)
 
     # -- texts of ordinary length
 
-    def _unit_counts(self, hashes: np.ndarray, units: list[str]) -> None:
-        """Add the counts of new units to the memo."""
-        new = np.fromiter((len(e.ids) for e in self.tokenizer.encode_batch_fast(units, add_special_tokens=False)), np.int64, len(units))
-        if len(self.known) + len(new) > MEMO_UNITS:
-            self.forget()
-        both, counts = np.concatenate([self.known, hashes]), np.concatenate([self.counts, new])
-        order = np.argsort(both, kind="stable")
-        self.known, self.counts = both[order], counts[order]
-
     def count_slice(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Tokens of each text of a slice, by units."""
         n = len(offsets) - 1
@@ -86,18 +79,13 @@ class Counter:
         end = np.append(start[1:], len(data))
         hashes = K.span_hashes(data, start, end)
         unique, where, back = np.unique(hashes, return_index=True, return_inverse=True)
-        at = np.searchsorted(self.known, unique)
-        found = np.zeros(len(unique), bool)
-        if len(self.known):
-            found = self.known[np.minimum(at, len(self.known) - 1)] == unique
-        fresh = np.flatnonzero(~found)
-        counts = np.empty(len(unique), np.int64)
-        counts[found] = self.counts[at[found]]
-        if len(fresh):
+
+        def learn(new: np.ndarray) -> None:
             raw = data.tobytes()
-            units = [raw[a:b].decode() for a, b in zip(start[where[fresh]].tolist(), end[where[fresh]].tolist(), strict=True)]
-            self._unit_counts(unique[fresh], units)
-            counts[fresh] = self.counts[np.searchsorted(self.known, unique[fresh])]
+            units = [raw[a:b].decode() for a, b in zip(start[where[new]].tolist(), end[where[new]].tolist(), strict=True)]
+            self.counts.append(np.fromiter((len(e.ids) for e in self.tokenizer.encode_batch_fast(units, add_special_tokens=False)), np.int64, len(units)))
+
+        counts = self.counts.rows[self.index.rows_of(unique, learn, self.forget)] if len(unique) else np.zeros(0, np.int64)
         total = np.concatenate([[0], np.cumsum(counts[back])])
         first = np.searchsorted(start, offsets)
         return total[first[1:]] - total[first[:-1]]

@@ -275,10 +275,8 @@ def text_scores(network: ToxicityNetwork | None, key: str, most_memo: int, colum
         if not len(items.start):
             continue
         unique, where, back = np.unique(items.hashes, return_index=True, return_inverse=True)
-        new = memo.missing(unique)
-        if len(new):
-            memo.add(unique[new], network.word_gates(items, where[new]))
-        logits = network.window_logits(memo.rows, memo.places(unique)[back], items.window, items.stop)
+        at = memo.places(unique, lambda new, own=items, x=where: network.word_gates(own, x[new]))[back]
+        logits = network.window_logits(memo.rows, at, items.window, items.stop)
         counts[i:j] = items.n_windows
         filled = np.flatnonzero(items.n_windows)
         margin = np.maximum.reduceat(logits, np.cumsum(items.n_windows)[filled] - items.n_windows[filled])
