@@ -12,6 +12,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
+from . import caches
+
 
 def shared_dir(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session; a temporary folder only where that is unset, as in tests."""
@@ -31,13 +33,15 @@ def partitions_for(spark: SparkSession, rows: int = 0, rows_each: int = 1) -> in
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // rows_each))
 
 
-def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str | StructType) -> DataFrame:
-    """mapInArrow with a function of one batch; empty batches are passed over."""
+def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str | StructType, owner: str | None = None) -> DataFrame:
+    """mapInArrow with a function of one batch; empty batches are passed over. owner: whose caches stay in the worker."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        caches.keep_only(owner)
         for batch in batches:
             if batch.num_rows:
                 yield from fn(batch)
+        caches.trim()
 
     return df.mapInArrow(run, schema)
 

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 import numpy as np
 
+from . import caches
 from .keyindex import Growing, KeyIndex
 
 Params = dict[str, np.ndarray]
@@ -120,6 +121,7 @@ class Memo:
 
 
 _MEMOS: dict[str, Memo] = {}
+caches.register("network", _MEMOS.clear)
 
 
 def memo_for(key: str, most: int) -> Memo:

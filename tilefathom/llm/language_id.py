@@ -159,7 +159,7 @@ def identify(docs: DataFrame, network: ByteNetwork | None, most_memo: int = 1_00
         rounded = pa.ListArray.from_arrays(np.arange(0, means.size + 1, len(names), dtype=np.int32), pa.array(means.ravel()))
         yield pa.RecordBatch.from_arrays([part.column(0), pa.array(langs.tolist(), pa.string()), pa.array(np.clip(score, 0, 1)), rounded], ["doc_id", "lang_pred", "score", "probabilities"])
 
-    return map_arrow(docs.select("doc_id", "text", letter.alias("letter")), batch, f"doc_id {kind}, lang_pred string, score double, probabilities array<double>")
+    return map_arrow(docs.select("doc_id", "text", letter.alias("letter")), batch, f"doc_id {kind}, lang_pred string, score double, probabilities array<double>", "network")
 
 
 def position_labels(network: ByteNetwork, text: str) -> list[str | None]:

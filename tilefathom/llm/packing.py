@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import caches
 from . import textkernel as K
 from .frames import map_arrow, stash
 from .keyindex import Growing, KeyIndex
@@ -33,6 +34,7 @@ from .token_counts import load_tokenizer
 
 CAPACITY, END_ID = 4096, 1
 _LOADED: dict[str, "WordIds"] = {}
+caches.register("packing", _LOADED.clear)
 
 
 class WordIds:
@@ -52,7 +54,7 @@ class WordIds:
         return _LOADED[path]
 
     def forget(self) -> None:
-        self.begin, self.length, self.ids = Growing(np.int64), Growing(np.int64), Growing(np.uint32)
+        self.begin, self.length, self.ids = Growing(np.int32), Growing(np.int32), Growing(np.uint16 if self.tokenizer.get_vocab_size() < 1 << 16 else np.uint32)
 
     def of_slice(self, words: K.Words) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts of a slice one after the other, number of ids of each text)."""
@@ -68,9 +70,9 @@ class WordIds:
             self.ids.append(np.fromiter(chain.from_iterable(found), np.uint32, int(length.sum())))
 
         at = self.index.rows_of(unique, learn, self.forget)[back]
-        length = self.length.rows[at]
+        length = self.length.rows[at].astype(np.int64)
         total = np.concatenate([[0], np.cumsum(length)])
-        return self.ids.rows[K.ragged(self.begin.rows[at], length)], np.diff(total[words.first])
+        return self.ids.rows[K.ragged(self.begin.rows[at].astype(np.int64), length)].astype(np.uint32), np.diff(total[words.first])
 
 
 def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
@@ -97,7 +99,7 @@ def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: i
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "piece", "start", "length", "ids_crc32", "ids"][: len(columns)])
 
     schema = f"doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids
-    return map_arrow(docs.select("doc_id", "text"), batch, schema)
+    return map_arrow(docs.select("doc_id", "text"), batch, schema, "packing")
 
 
 def vector_best_fit(length: np.ndarray, capacities: tuple[int, int, int], rule: str = "norm", weights: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 19
 _U = np.uint64
 _BASE = _U(0x9E3779B97F4A7C15 | 5)
 _INVERSE = _U(pow(int(_BASE), -1, 1 << 64))
@@ -63,7 +63,20 @@ _CODES = {False: lowered_codes(False), True: lowered_codes(True)}
 
 
 def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, lower: bool = False) -> np.ndarray:
-    """64-bit hash of each byte range [start, end) of data; ranges may overlap."""
+    """64-bit hash of each byte range [start, end) of data; ranges may overlap. Starts ascend."""
+    if len(data) > 4 * SLICE_BYTES and len(start) > 1:  # a part at a time, which bounds the tables of powers
+        cut = np.unique(np.searchsorted(start, np.arange(0, len(data), SLICE_BYTES)))
+        cut = np.append(cut[cut < len(start)], len(start))
+        parts = []
+        for i, j in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+            low, high = int(start[i]), int(end[i:j].max())
+            own = data[low:high]
+            parts.append(_span_hashes(own, start[i:j] - low, end[i:j] - low, lower))
+        return np.concatenate(parts)
+    return _span_hashes(data, start, end, lower)
+
+
+def _span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, lower: bool) -> np.ndarray:
     _Powers.need(len(data) + 1)
     sums = np.zeros(len(data) + 1, np.uint64)
     np.cumsum(_CODES[lower][data] * _Powers.up[: len(data)], out=sums[1:])

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from . import caches
 from . import textkernel as K
 from .frames import map_arrow
 from .keyindex import Growing, KeyIndex
@@ -33,6 +34,7 @@ _OTHER_SPACE = re.compile("[\x1c-\x1f\x85\xa0 ᠎ -     　]")
 _PLAIN_SPACE = frozenset(" \t\n\r\x0b\x0c")
 MEMO_UNITS = 1_000_000
 _LOADED: dict[str, "Counter"] = {}
+caches.register("token_counts", _LOADED.clear)
 
 
 def load_tokenizer(path: str):
@@ -85,7 +87,8 @@ class Counter:
             units = [raw[a:b].decode() for a, b in zip(start[where[new]].tolist(), end[where[new]].tolist(), strict=True)]
             self.counts.append(np.fromiter((len(e.ids) for e in self.tokenizer.encode_batch_fast(units, add_special_tokens=False)), np.int64, len(units)))
 
-        counts = self.counts.rows[self.index.rows_of(unique, learn, self.forget)] if len(unique) else np.zeros(0, np.int64)
+        rows = self.index.rows_of(unique, learn, self.forget)
+        counts = self.counts.rows[rows]
         total = np.concatenate([[0], np.cumsum(counts[back])])
         first = np.searchsorted(start, offsets)
         return total[first[1:]] - total[first[:-1]]
@@ -159,7 +162,7 @@ def token_counts(docs: DataFrame, vocabulary: str, limit: int = 512, chunk_chars
             tokens[i] = counter.count_long(data[offsets[i] : offsets[i + 1]].tobytes().decode())
         yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes), pa.array(tokens), pa.array(tokens > limit), pa.array(chunked)], ["doc_id", "n_bytes", "n_tokens", "over_limit", "chunked"])
 
-    return map_arrow(docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")), batch, f"doc_id {kind}, n_bytes long, n_tokens long, over_limit boolean, chunked boolean")
+    return map_arrow(docs.select(docs[id_col].alias("doc_id"), docs[text_col].alias("text")), batch, f"doc_id {kind}, n_bytes long, n_tokens long, over_limit boolean, chunked boolean", "token_counts")
 
 
 def _short_only(data: np.ndarray, offsets: np.ndarray, i: int, j: int, chunk_chars: int, chunked: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
