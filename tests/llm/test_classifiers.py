@@ -104,7 +104,7 @@ def test_backpropagation(which):
     else:
         net = toxicity.ToxicityNetwork(chars=3, hidden=3, width=2, attention=3)
         items = toxicity.Items(words, size=5, stride=2)
-        for kind, hashes in (("word", items.hashes), ("stem", items.stems)):
+        for kind, hashes in items.keys.items():
             net.set_table(kind, np.unique(hashes)[::2], 0.3)
         run = lambda: net.train_batch(items, items.window, items.stop, (np.arange(len(items.window)) % 2).astype(np.float32), catch)
     run()

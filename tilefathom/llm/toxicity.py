@@ -1,7 +1,7 @@
 """Toxicity by a bidirectional gated recurrent network with attention pooling over character and word inputs.
 
 Words are runs of letters, digits and non-ASCII characters, A-Z lower-cased (a longer one is cut every MOST_BYTES bytes; nothing is dropped). A
-word's input is the two end states of a bidirectional layer over its bytes, and two learned vectors: one of the word and one of its first STEM bytes, where
+word's input is the two end states of a bidirectional layer over its bytes, and learned vectors of the word and of its first bytes (KINDS), where
 at least `least_texts` training texts hold it (else a common one). They start from the log ratio of its shares in the two classes. A window is `size` words; windows overlap by half, and all windows of a text are scored: a bidirectional layer over the words, attention over its states, a logit.
 A text's margin is its largest window logit, turned to a probability by a logistic curve; it is fit on a fifth of the texts with a
 network that hasn't seen them, the classes weighted as all usable labels have them, and the network is then trained on all.
@@ -28,7 +28,9 @@ from .gru import Adam, Params, byte_matrix, gru_backward, gru_forward, init_gru,
 from .language_id import MOST_BYTES, units
 from .samples import labelled_texts, platt
 
-SIZE, STRIDE, STEM = 32, 16, 5
+SIZE, STRIDE = 32, 16
+#: what has a learned vector: the whole word, and its first so many bytes
+KINDS = {"word": MOST_BYTES, "stem4": 4, "stem7": 7}
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 
@@ -39,8 +41,8 @@ class Items:
     def __init__(self, words: K.Words, size: int = SIZE, stride: int = STRIDE):
         self.data = _LOWER[words.data]
         self.start, self.length, self.first = units(words)
-        self.hashes = K.span_hashes(self.data, self.start, self.start + self.length)
-        self.stems = K.span_hashes(self.data, self.start, self.start + np.minimum(self.length, STEM))
+        self.keys = {kind: K.span_hashes(self.data, self.start, self.start + np.minimum(self.length, n)) for kind, n in KINDS.items()}
+        self.hashes = self.keys["word"]
         n = np.diff(self.first)
         self.n_windows = np.where(n > 0, 1 + np.maximum(0, -(-(n - size) // stride)), 0)
         self.owner = np.repeat(np.arange(len(n)), self.n_windows)
@@ -57,12 +59,12 @@ class ToxicityNetwork:
         for side in ("f", "b"):
             p |= init_gru(rng, f"c{side}", chars) | init_gru(rng, f"w{side}", hidden)
             p[f"c{side}.E"] = (0.3 * rng.normal(size=(256, 3 * chars))).astype(np.float32)
-            p[f"w{side}.X"] = (rng.normal(size=(2 * chars + 2 * width, 3 * hidden)) / (2 * chars + 2 * width) ** 0.5).astype(np.float32)
+            p[f"w{side}.X"] = (rng.normal(size=(2 * chars + len(KINDS) * width, 3 * hidden)) / (2 * chars + len(KINDS) * width) ** 0.5).astype(np.float32)
         p["A"] = (rng.normal(size=(2 * hidden, attention)) / (2 * hidden) ** 0.5).astype(np.float32)
         p["a"], p["v"] = np.zeros(attention, np.float32), (rng.normal(size=attention) / attention**0.5).astype(np.float32)
         p["o"], p["o0"] = (rng.normal(size=2 * hidden) / (2 * hidden) ** 0.5).astype(np.float32), np.zeros(1, np.float32)
         self.p, self.fresh = p, {k: v.copy() for k, v in p.items()}
-        for kind in ("word", "stem"):
+        for kind in KINDS:
             self.set_table(kind, np.zeros(0, np.uint64), np.zeros(0))
 
     def set_table(self, kind: str, known: np.ndarray, ratio: np.ndarray) -> None:
@@ -81,24 +83,24 @@ class ToxicityNetwork:
 
     # -- forward
 
-    def word_vectors(self, data: np.ndarray, mask: np.ndarray, word: np.ndarray, stem: np.ndarray, keep: bool = False):
-        """(words, 2 * chars + 2 * width): end states over the bytes, and the vectors of word and stem by their slots."""
+    def word_vectors(self, data: np.ndarray, mask: np.ndarray, slots: dict[str, np.ndarray], keep: bool = False):
+        """(words, 2 * chars + len(KINDS) * width): end states over the bytes, and the vectors by slots."""
         both = {s: gru_forward(self.p, f"c{s}", self.p[f"c{s}.E"][data], mask, s == "b", keep) for s in ("f", "b")}
         f, b = (both[s][0] if keep else both[s] for s in ("f", "b"))
-        out = np.concatenate([f[-1], b[0], self.p["word"][word], self.p["stem"][stem]], axis=1)
+        out = np.concatenate([f[-1], b[0], *(self.p[kind][own] for kind, own in slots.items())], axis=1)
         return (out, both) if keep else out
 
     def word_gates(self, items: Items, which: np.ndarray, rows: int = 2048) -> np.ndarray:
         """Input gates of both word directions for some items."""
         start, length = items.start[which], items.length[which]
-        word, stem = self.slots("word", items.hashes[which]), self.slots("stem", items.stems[which])
+        slots = {kind: self.slots(kind, keys[which]) for kind, keys in items.keys.items()}
         out = np.empty((len(start), 6 * self.h), np.float32)
         both = np.concatenate([self.p["wf.X"], self.p["wb.X"]], axis=1)
         order = np.argsort(length, kind="stable")
         for i in range(0, len(order), rows):
             g = order[i : i + rows]
             at, mask = byte_matrix(items.data, start[g], length[g])
-            out[g] = self.word_vectors(at, mask, word[g], stem[g]) @ both
+            out[g] = self.word_vectors(at, mask, {kind: own[g] for kind, own in slots.items()}) @ both
         return out
 
     def _pool(self, states: np.ndarray, mask: np.ndarray):
@@ -136,8 +138,8 @@ class ToxicityNetwork:
         back = back.reshape(at.shape)
         word = at.ravel()[where]
         data, bytes_there = byte_matrix(items.data, items.start[word], items.length[word])
-        slots = {"word": self.slots("word", unique), "stem": self.slots("stem", items.stems[word])}
-        vectors, chars = self.word_vectors(data, bytes_there, *slots.values(), keep=True)
+        slots = {kind: self.slots(kind, keys[word]) for kind, keys in items.keys.items()}
+        vectors, chars = self.word_vectors(data, bytes_there, slots, keep=True)
         x = vectors[back]
         runs = {s: gru_forward(p, f"w{s}", x @ p[f"w{s}.X"], mask, s == "b", keep=True) for s in ("f", "b")}
         states = np.concatenate([runs["f"][0], runs["b"][0]], axis=2)
@@ -213,7 +215,7 @@ class ToxicityNetwork:
         items = _items(texts)
         label = y[items.owner].astype(np.float32)
         start = np.zeros(len(items.start))
-        for kind, hashes in (("word", items.hashes), ("stem", items.stems)):
+        for kind, hashes in items.keys.items():
             known, ratio = _ratios(hashes, np.repeat(np.arange(len(texts)), np.diff(items.first)), y, least_texts)
             self.set_table(kind, known, ratio)
             start += self.p[kind][self.slots(kind, hashes), 0]
@@ -285,7 +287,7 @@ def text_scores(network: ToxicityNetwork | None, key: str, most_memo: int, colum
     return scores, counts
 
 
-def score(docs: DataFrame, network: ToxicityNetwork | None, most_memo: int = 400_000) -> DataFrame:
+def score(docs: DataFrame, network: ToxicityNetwork | None, most_memo: int = 250_000) -> DataFrame:
     """(doc_id, score, n_windows) of each row of docs(doc_id, text)."""
     kind = dict(docs.dtypes)["doc_id"]
     shared, key = docs.sparkSession.sparkContext.broadcast(network), uuid.uuid4().hex
@@ -293,15 +295,17 @@ def score(docs: DataFrame, network: ToxicityNetwork | None, most_memo: int = 400
     def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([part.column(0), *map(pa.array, text_scores(shared.value, key, most_memo, part.column(1)))], ["doc_id", "score", "n_windows"])
 
-    return map_arrow(docs.select("doc_id", "text"), batch, f"doc_id {kind}, score double, n_windows long")
+    return map_arrow(docs.select("doc_id", "text"), batch, f"doc_id {kind}, score double, n_windows long", "network")
 
 
-def without_toxic(docs: DataFrame, network: ToxicityNetwork | None, threshold: float = 0.7, most_memo: int = 400_000) -> DataFrame:
+def without_toxic(docs: DataFrame, network: ToxicityNetwork | None, threshold: float = 0.7, most_memo: int = 250_000) -> DataFrame:
     """The rows of docs that score below the threshold, with all their columns."""
     shared, key, at = docs.sparkSession.sparkContext.broadcast(network), uuid.uuid4().hex, docs.columns.index("text")
 
     def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         scores, _ = text_scores(shared.value, key, most_memo, part.column(at))
-        yield part.filter(pa.array(scores < threshold))
+        clean = scores < threshold
+        for i in range(0, part.num_rows, 1024):  # small pieces on the way back
+            yield part.slice(i, 1024).filter(pa.array(clean[i : i + 1024]))
 
-    return map_arrow(docs, batch, docs.schema)
+    return map_arrow(docs, batch, docs.schema, "network")
