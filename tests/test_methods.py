@@ -42,7 +42,7 @@ def lattice(spark):
     return ps, build_tiles(ps, 40, 4)
 
 
-@pytest.mark.parametrize("layout", ["str", "morton", "grid"])
+@pytest.mark.parametrize("layout", ["str", "morton", "grid", "cells"])
 def test_trees_are_sound(spark, uniform, layout):
     ps, _ = uniform
     tt = build_tiles(ps, 60, 8, layout)

@@ -92,7 +92,8 @@ class Frontier:
 
     def prune(self, sides: str = "both", hold: bool = False) -> tuple[float, float]:
         """Drop what cannot hold the answer; the last entry never goes, which estimated counts would allow."""
-        low, up = self.window()
+        # one side needs one end of the window only
+        low, up = self.window() if sides == "both" else (weighted_rank(self.f_lo, self.cnt, self.k - self.low), np.inf)
         below = self.f_hi < low
         above = (self.f_lo > up) if sides == "both" else np.zeros(len(below), bool)
         if (below | above).all():

@@ -206,6 +206,9 @@ def _write_tiles(ps: PointSet, tile_rows: int, layout: str, path: str, zone_tile
     if layout == "str":
         rows = sort_tile_codes(ps.df, ps.dims, n_tiles).withColumn("tile_id", F.col("code") + first).drop("code")
         rows = rows.repartitionByRange(parts, "tile_id")
+    elif layout == "cells":
+        side = max(1, ceil(n_tiles ** (1 / ps.d)))
+        rows = ps.df.withColumn("tile_id", grid_cell(ps.dims, side) + first).repartitionByRange(parts, "tile_id")
     elif layout in ("morton", "grid"):
         side = max(1, ceil(n_tiles ** (1 / ps.d)))
         key = morton_key(ps.dims, ps.lo, ps.hi) if layout == "morton" else grid_cell(ps.dims, side)
@@ -214,7 +217,7 @@ def _write_tiles(ps: PointSet, tile_rows: int, layout: str, path: str, zone_tile
         # a tile is a run of rows in curve order; tile numbers leave room for the tiles of each partition
         rows = rows.withColumn("tile_id", first + F.shiftright(at, 33) * (1 << 24) + F.floor(at.bitwiseAND(F.lit((1 << 33) - 1)) / tile_rows)).drop("code")
     else:
-        raise ValueError("layout is str, morton or grid")
+        raise ValueError("layout is str, morton, grid (runs of rows in the order of grid cells) or cells (a tile is a grid cell, of any count)")
     rows.withColumn("zone", F.floor(F.col("tile_id") / zone_tiles)).sortWithinPartitions("zone", "tile_id").write.mode(mode).partitionBy("zone").parquet(path)
     packed = spark.read.parquet(path).filter(F.col("zone") >= first // zone_tiles)
     return packed.groupBy("tile_id").agg(F.count("*").alias("cnt"), *[f(c).alias(f"{s}{c}") for c in ps.dims for s, f in (("lo", F.min), ("hi", F.max))])

@@ -47,7 +47,7 @@ def mean_costs(tt: TileTree, pages: Pages, scores: list[Score], method: str, phi
     """(nodes, through a 5 % buffer, distinct leaves, CPU ms, peak entries as % of the tree) as means over the scores."""
     reports = [run_method(Walk(tt, pages, s), method, [phi], eps) for s in scores]
     mean = lambda get: float(np.mean([get(r) for r in reports]))
-    return mean(lambda r: r.node_accesses), mean(lambda r: r.buffered_accesses), mean(lambda r: r.distinct_leaves), mean(lambda r: r.cpu_ms), mean(lambda r: r.peak_share(tt.nodes, tt.fanout))
+    return mean(lambda r: r.node_accesses), mean(lambda r: r.buffered_accesses), mean(lambda r: r.distinct_leaves), mean(lambda r: r.cpu_ms), mean(lambda r: r.peak_share(tt.n + tt.nodes))
 
 
 def _distances(ps: PointSet, n: int = N_QUERIES) -> list[Score]:
@@ -124,14 +124,15 @@ def cost_by_sites(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataF
 
 
 def error_without_counts(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame:
+    """Rank errors where counts are guessed from the level: on packed tiles, which are all about full, and on grid cells, whose counts differ."""
     rows = []
-    for s in ("orders2", "events2"):
-        tt, scores = D.tile_tree(spark, sf_dir, s), _distances(D.point_set(spark, sf_dir, s), n)
+    for s, layout in (("orders2", "str"), ("events2", "str"), ("orders2", "cells"), ("events2", "cells")):
+        tt, scores = D.tile_tree(spark, sf_dir, s, layout), _distances(D.point_set(spark, sf_dir, s), n)
         pages, plain = tt.pages(), tt.without_counts()
         for phi in ("0.01", "0.1", "0.3", "0.5", "0.7", "0.9", "0.99"):
             errors = [rank_error(Walk(tt, pages, f), phi, Walk(plain, pages, f).prune([phi])[0][0]) for f in scores]
-            rows.append((s, int(float(phi) * 1_000_000), float(np.mean(errors)), float(np.max(errors))))
-    return spark.createDataFrame(rows, "set_name string, phi_ppm long, rank_error double, largest double")
+            rows.append((s, layout, int(float(phi) * 1_000_000), float(np.mean(errors)), float(np.max(errors))))
+    return spark.createDataFrame(rows, "set_name string, layout string, phi_ppm long, rank_error double, largest double")
 
 
 def batch_reuse(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame:
