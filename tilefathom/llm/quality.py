@@ -1,9 +1,10 @@
 """Quality by naive Bayes support vectors.
 
-Features are indicators of n-grams in a text: runs of `gram_bytes` bytes, and words, each hashed to half of `features` slots. Each indicator is scaled by the log
+Features are indicators of n-grams in a text: runs of `gram_bytes` bytes, and words, each hashed to half of `features` slots, and runs of two and of three equal
+words. Each indicator is scaled by the log
 ratio of its smoothed shares in the two classes of the training texts; on the scaled indicators a linear model with hinge loss is fit by dual coordinate descent (one dual variable at a time, in
 random order, within [0, C]), and mixed with its mean size, which is naive Bayes. The margin becomes a probability by a logistic curve,
-fit on margins of texts that the model for the curve hasn't seen (two folds).
+fit on margins of texts that the model for the curve hasn't seen (two folds), the classes weighted as all usable labels have them.
 
 Training takes at most `texts_a_class` texts of each label (a documented bound). Scoring reads whole texts. Null and empty texts have no feature: their score is that of the
 bias alone. Without texts of both labels, all score 0.5. Repeated rows and extra columns change nothing.
@@ -16,6 +17,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .frames import map_arrow
@@ -38,7 +40,13 @@ def feature_rows(words: K.Words, features: int, gram_bytes: int) -> tuple[np.nda
         owner = np.repeat(np.arange(n), sizes)
         inside = owner[:m] == owner[gram_bytes - 1 :]
         keys.append(owner[:m][inside] * features + (K.mix(gram[inside]) % half).astype(np.int64))
-    keys.append(words.owner * features + (words.hashes(lower=True) % half + half).astype(np.int64))
+    word, owner = words.hashes(lower=True), words.owner
+    keys.append(owner * features + (word % (half - np.uint64(2)) + half).astype(np.int64))
+    for k in (2, 3):  # word n-grams enter by their pattern: is there one of k equal words
+        if len(word) >= k:
+            last = len(word) - k + 1
+            alike = np.logical_and.reduce([word[j : last + j] == word[:last] for j in range(1, k)]) & (owner[:last] == owner[k - 1 :])
+            keys.append(owner[:last][alike] * features + features + 1 - k)
     seen = np.zeros(n * features, bool)
     for x in keys:
         seen[x] = True
@@ -104,7 +112,8 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, label_col: str = "
         half = SupportVectors(model.features, model.gram_bytes)
         half.fit([found[i] for i in own], y[own])
         margin[other] = [half.weights[found[i]].sum() + half.bias for i in other]
-    model.curve = platt(margin, y)
+    share = labels.filter(usable & F.col(label_col).isin(0, 1)).agg(F.avg(label_col)).first()[0]
+    model.curve = platt(margin, y, np.where(y == 1, share / (y == 1).mean(), (1 - share) / (y == 0).mean()))
     model.fit(found, y)
     return model
 
