@@ -47,7 +47,7 @@ def test_query(spark, sf):
 
 def test_odd_texts(spark):
     tokenizer = load_tokenizer(PATH)
-    texts = [None, "", " ", "A  b\tC\n", "<|endoftext|> x <|startoftext|>", "é É ß ́e e ́", "don't WE'LL 12 3!!", "x" * 5000, "a b " * 3000, "\x1c\x85 z", "日本 語"]
+    texts = [None, "", " ", "A  b\tC\n", "<|endoftext|> x <|startoftext|>", "é É ß ́e e ́", "don't WE'LL 12 3!!", "x" * 5000, "a b " * 3000, "\x1c\x85 z", "日本 語", "A.B,c!D?? e:f;g .x ,y a.'s don't.'t é.a ñ,", "<|ENDOFTEXT|> <|EndOfText|>. x<|endoftext|>,y. <|endoftext|>", "Word word, WORD! word.word"]
     docs = spark.createDataFrame([(i, t, 3) for i, t in enumerate(texts)] + [(3, texts[3], 3), (None, "n", 3)], "doc_id long, text string, length int")
     rows = pieces(docs, PATH, 50, 1, with_ids=True).collect()
     by = defaultdict(list)

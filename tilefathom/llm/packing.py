@@ -10,7 +10,7 @@ Pieces are dealt by a hash of id and piece into groups of about `group_tokens`,
 `well_filled` are dissolved and packed again, in as few groups as their tokens need. Memory is bounded by a group.
 
 Token ids come from the library, through a memo: this vocabulary drops white space and joins nothing across it, so a text's ids are those of
-its words, one after the other; each different word is encoded once.
+its words, one after the other; each different word is encoded once (without regard to case, and apart from a stop or comma behind it).
 
 Null texts are empty: one piece of the end id. Null and repeated ids are packed like others; equal lengths are placed by id. Extra columns are ignored.
 """
@@ -33,6 +33,11 @@ from .keyindex import Growing, KeyIndex
 from .token_counts import load_tokenizer
 
 CAPACITY, END_ID = 4096, 1
+#: words handed to the library in one call, which bounds what its results take
+ENCODED_AT_ONCE = 8192
+_CLOSING, _LETTERS = np.zeros(256, bool), np.zeros(256, bool)
+_CLOSING[list(b".,;:!?")] = True
+_LETTERS[[*range(0x41, 0x5B), *range(0x61, 0x7B)]] = True
 _LOADED: dict[str, "WordIds"] = {}
 caches.register("packing", _LOADED.clear)
 
@@ -58,16 +63,19 @@ class WordIds:
 
     def of_slice(self, words: K.Words) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts of a slice one after the other, number of ids of each text)."""
-        unique, where, back = np.unique(words.hashes(), return_index=True, return_inverse=True)
+        words = _parts(words)
+        unique, where, back = np.unique(_part_hashes(words), return_index=True, return_inverse=True)
 
         def learn(new: np.ndarray) -> None:
             raw = words.data.tobytes()
-            own = [raw[a:b].decode() for a, b in zip(words.start[where[new]].tolist(), words.end[where[new]].tolist(), strict=True)]
-            found = [e.ids for e in self.tokenizer.encode_batch_fast(own, add_special_tokens=False)]
-            length = np.fromiter(map(len, found), np.int64, len(found))
-            self.begin.append(self.ids.size + np.cumsum(length) - length)
-            self.length.append(length)
-            self.ids.append(np.fromiter(chain.from_iterable(found), np.uint32, int(length.sum())))
+            start, end = words.start[where[new]].tolist(), words.end[where[new]].tolist()
+            for i in range(0, len(new), ENCODED_AT_ONCE):
+                own = [raw[a:b].decode() for a, b in zip(start[i : i + ENCODED_AT_ONCE], end[i : i + ENCODED_AT_ONCE], strict=True)]
+                found = [e.ids for e in self.tokenizer.encode_batch_fast(own, add_special_tokens=False)]
+                length = np.fromiter(map(len, found), np.int64, len(found))
+                self.begin.append(self.ids.size + np.cumsum(length) - length)
+                self.length.append(length)
+                self.ids.append(np.fromiter(chain.from_iterable(found), np.uint32, int(length.sum())))
 
         at = self.index.rows_of(unique, learn, self.forget)[back]
         length = self.length.rows[at].astype(np.int64)
@@ -75,6 +83,27 @@ class WordIds:
         return self.ids.rows[K.ragged(self.begin.rows[at].astype(np.int64), length)].astype(np.uint32), np.diff(total[words.first])
 
 
+def _parts(words: K.Words) -> K.Words:
+    """Words cut before a full stop, comma or the like that follows an ASCII letter: the vocabulary's pre-tokeniser always cuts there."""
+    data = words.data
+    cut = np.flatnonzero(_CLOSING[data[1:]] & _LETTERS[data[:-1]]) + 1
+    if not len(cut):
+        return words
+    cut = cut[~np.isin(cut, words.offsets)]
+    start, end = np.sort(np.concatenate([words.start, cut])), np.sort(np.concatenate([words.end, cut]))
+    return K.Words(data, words.offsets, start, end, np.searchsorted(start, words.offsets))
+
+
+def _part_hashes(words: K.Words) -> np.ndarray:
+    """Hashes without regard to the case of A-Z, which the vocabulary lowers; but for parts with a `<`, as special tokens are told by case."""
+    out = words.hashes(lower=True)
+    marks = np.concatenate([[0], np.cumsum(words.data == ord("<"))])
+    some = np.flatnonzero(marks[words.end] > marks[words.start])
+    if len(some):
+        out[some] = K.mix(K.span_hashes(words.data, words.start[some], words.end[some]))
+    return out
+
+
 def pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32[, ids]) of each piece of docs(doc_id, text)."""
     kind = dict(docs.dtypes)["doc_id"]
