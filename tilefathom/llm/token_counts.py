@@ -109,10 +109,15 @@ class Counter:
                 yield i
 
     def count_long(self, text: str) -> int:
-        return sum(1 for _ in self.long_starts(text))
+        return sum(map(len, self._spliced(text)))
 
     def long_starts(self, text: str) -> Iterator[int]:
-        """Starts of all tokens of a text, from overlapping chunks that are spliced."""
+        """Starts of all tokens of a text."""
+        for part in self._spliced(text):
+            yield from part.tolist()
+
+    def _spliced(self, text: str) -> Iterator[np.ndarray]:
+        """Starts of the tokens from overlapping chunks, each up to its splice."""
         n, begin, kept = len(text), 0, 0
         end = min(n, self.chunk)
         left = self._encode(text, begin, end)
@@ -136,9 +141,9 @@ class Counter:
                 overlap *= 2
             if splice is None:
                 break
-            yield from left[(left >= kept) & (left < splice)].tolist()
+            yield left[(left >= kept) & (left < splice)]
             kept, begin, end, left = splice, start, right_end, right
-        yield from left[left >= kept].tolist()
+        yield left[left >= kept]
 
 
 def _has(starts: np.ndarray, position: int) -> bool:
