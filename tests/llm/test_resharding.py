@@ -2,6 +2,7 @@ import itertools
 import zlib
 from collections import Counter, defaultdict
 
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
@@ -79,3 +80,20 @@ def test_edges_and_rewrite(spark, tmp_path):
     assert done == {0: False, 1: True, 2: True, 3: True} or sum(done.values()) >= 2
     back = spark.read.parquet(str(tmp_path / "out"))
     assert {(r.doc_id, r.shard) for r in back.collect()} == {(r.doc_id, r.shard) for r in plan.collect() if done[r.shard]}
+
+
+@pytest.mark.parametrize("in_place", [False, True])
+def test_rewrite_leaves_unaffected_shards(spark, tmp_path, in_place):
+    """On the folder of the layout: files of other shards stay as they are, and folders of shards that end go."""
+    path = tmp_path / "layout"
+    docs = spark.createDataFrame([(i, f"text {i}") for i in range(40)], "doc_id long, text string")
+    old = F.when(F.col("doc_id") < 10, 0).when(F.col("doc_id") < 24, 1).when(F.col("doc_id") < 30, 2).when(F.col("doc_id") < 36, 3).otherwise(4)
+    docs.withColumns({"shard": old, "slot": F.col("doc_id")}).write.partitionBy("shard").parquet(str(path))
+    before = {f: f.read_bytes() for f in path.glob("shard=0/*.parquet")}
+    plan = reshard(docs, old, 4)
+    done = {r.shard: r.affected for r in rewrite_affected(spark.read.parquet(str(path)) if in_place else docs, plan, str(path)).collect()}
+    assert done == {0: False, 1: True, 2: True, 3: True}
+    assert before and {f: f.read_bytes() for f in path.glob("shard=0/*.parquet")} == before
+    assert sorted(f.name for f in path.glob("shard=*")) == [f"shard={s}" for s in range(4)]
+    back = [(r.doc_id, r.text, r.shard) for r in spark.read.parquet(str(path)).collect()]
+    assert sorted(back) == sorted((r.doc_id, f"text {r.doc_id}", r.shard) for r in plan.collect())

@@ -151,11 +151,18 @@ def reshard(docs: DataFrame, old_shard: Column, n_shards: int = 40) -> DataFrame
 def rewrite_affected(docs: DataFrame, plan: DataFrame, path: str) -> DataFrame:
     """Write the files of the shards that lose or gain rows, as path/shard=N, and return (shard, affected); files of the others stay.
 
-    docs needs a unique doc_id. At most the rows of affected shards are shuffled.
+    Folders of shards that lose all their rows are removed. docs needs a unique doc_id; it may be read from path, its columns shard and slot are
+    replaced. At most the rows of affected shards are shuffled.
     """
+    spark = docs.sparkSession
     moved = plan.filter("moved")
     touched = moved.select("shard").union(moved.select("old_shard")).distinct()
     affected = plan.join(F.broadcast(touched), "shard", "left_semi").select("doc_id", "shard", "slot")
-    rows = docs.join(affected, "doc_id").repartition("shard", (F.col("slot") / 100_000).cast("int")).sortWithinPartitions("shard", "slot")
-    rows.write.mode("overwrite").partitionBy("shard").parquet(path)
+    rows = docs.drop("shard", "slot").join(affected, "doc_id").repartition("shard", (F.col("slot") / 100_000).cast("int")).sortWithinPartitions("shard", "slot")
+    ended = [r["shard"] for r in touched.join(plan.select("shard").distinct(), "shard", "left_anti").collect()]
+    # only the folders of shards that are written are replaced
+    rows.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("shard").parquet(path)
+    for shard in ended:
+        folder = spark._jvm.org.apache.hadoop.fs.Path(path, f"shard={shard}")
+        folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
     return plan.select("shard").distinct().join(touched.withColumn("affected", F.lit(True)), "shard", "left").fillna({"affected": False})
