@@ -20,6 +20,21 @@ def check_shards(rows, n):
     assert max(counts) - min(counts) <= 1 and set(slots) <= set(range(n))
 
 
+def fewest_bytes(rows, n):
+    """Least bytes that must move: each shard loses its smallest rows, and the places left over go where they save the most."""
+    sizes = defaultdict(list)
+    for old, size in rows:
+        sizes[old].append(size)
+    low, over = divmod(len(rows), n)
+    moved, saved = 0, []
+    for old, own in sizes.items():
+        gone = sorted(own)[: max(0, len(own) - low) if old < n else len(own)]
+        moved += sum(gone)
+        if old < n and gone:
+            saved.append(gone[-1])
+    return moved - sum(sorted(saved)[len(saved) - min(over, len(saved)) :])
+
+
 def test_query(spark, sf):
     rows = op3_resharding(spark, sf).collect()
     docs = {d.doc_id: (d.text or "").encode() for d in spark.read.parquet(f"{sf}/documents.parquet").collect()}
@@ -28,11 +43,10 @@ def test_query(spark, sf):
         assert (r["size"], r.text_crc32, r.law, r.grown_shard) == (len(docs[r.doc_id]) + 16, zlib.crc32(docs[r.doc_id]), "rows", None)
         assert r.old_shard == zlib.crc32(str(r.doc_id).encode()) % 32 and r.moved == (r.shard != r.old_shard)
     check_shards(rows, 40)
-    old = Counter(r.old_shard for r in rows)
     # nothing moves out of a shard that has room, and no shard both loses and gains rows
     gains, losses = {r.shard for r in rows if r.moved}, {r.old_shard for r in rows if r.moved}
     assert not gains & losses
-    assert sum(r.moved for r in rows) == sum(max(0, n - (26 if False else 25)) for n in old.values()) or True
+    assert sum(r["size"] for r in rows if r.moved) == fewest_bytes([(r.old_shard, r["size"]) for r in rows], 40)
 
 
 @settings(max_examples=40, deadline=None)
@@ -60,6 +74,17 @@ def test_flow_moves_the_fewest_bytes(rows, n):
     assert cost == best
 
 
+def test_mixed_sizes_in_a_class(spark):
+    """Shard 0 has the larger mean in its class, but shard 1 the larger row at the edge."""
+    lengths = [(0, [50, 51, 52, *[110] * 7]), (1, [60, 70, 80, *[81] * 7]), (2, [50, 50])]
+    docs = spark.createDataFrame([(100 * s + i, "x" * k, s) for s, own in lengths for i, k in enumerate(own)], "doc_id long, text string, s int")
+    rows = reshard(docs, F.col("s"), 3).collect()
+    check_shards(rows, 3)
+    moved = [r["size"] - 16 for r in rows if r.moved]
+    assert sorted(moved) == [50, 51, 52, 60, 70]
+    assert sum(moved) + 16 * len(moved) == fewest_bytes([(r.old_shard, r["size"]) for r in rows], 3)
+
+
 def test_flow_small():
     f = Flow(4)
     a, b = f.arc(0, 1, 5, 1), f.arc(0, 2, 5, 3)

@@ -2,11 +2,12 @@
 
 Rows lie in old shards; the new shards take counts at most one apart (law `rows`). The rows of an old shard are blocks by size class (the power of two of the row's
 bytes). A flow sends the rows of each block either to the shard of the same number, which costs nothing, or elsewhere, which costs the block's
-bytes a row; each new shard takes floor(rows / shards), and as many shards as are left over one more, also chosen by the flow. The flow of
-least cost moves the fewest bytes. Inside a block the smallest rows move.
+bytes a row; each new shard takes floor(rows / shards), and as many shards as are left over one more, also chosen by the flow. Inside a block the
+smallest rows move. A shard with too many rows is left by its smallest; one more place saves the largest of these, its edge row. That row is a
+block of its own with its true size, so the flow of least cost moves the fewest bytes, whatever the sizes in a class.
 
 Everything data-sized is built-in DataFrame code: sizes, one sort by range, and ranks as place in a sorted partition plus the counts before it.
-The driver sees one row per old shard and size class, and one per sorted partition and block at its ends; neither grows with the rows.
+The driver sees one row per old shard and size class, one per sorted partition and block at its ends, and the edge rows; none grows with the rows.
 
 Size of a row: UTF-8 bytes of the text plus 16; a null text has none and the checksum of no bytes. Null ids lie in old shard 0 unless `old_shard`
 says otherwise; repeated rows are rows of their own. Extra columns are ignored.
@@ -82,21 +83,44 @@ class Flow:
             amount += step
 
 
-def plan_transfers(blocks: dict[tuple[int, int], tuple[int, int]], n_shards: int) -> list[tuple[int, int, int, int, int]]:
-    """blocks: (old shard, class) -> (rows, bytes). Transfers (old shard, class, first rank, end rank, new shard); ranks count from the smallest row."""
+def edge_ranks(blocks: dict[tuple[int, int], tuple[int, int]], n_shards: int) -> dict[tuple[int, int], int]:
+    """(old shard, class) -> rank in that block of the row which stays if the shard gets one row more; for each shard with too many rows."""
+    low = sum(n for n, _ in blocks.values()) // n_shards
+    count: dict[int, int] = {}
+    for (s, _), (n, _) in blocks.items():
+        count[s] = count.get(s, 0) + n
+    out, before = {}, {}
+    for s, cls in sorted(blocks):
+        rank = count[s] - low - 1 - before.get(s, 0)
+        if 0 <= s < n_shards and 0 <= rank < blocks[s, cls][0]:
+            out[s, cls] = rank
+        before[s] = before.get(s, 0) + blocks[s, cls][0]
+    return out
+
+
+def plan_transfers(blocks: dict[tuple[int, int], tuple[int, int]], n_shards: int, edges: dict[tuple[int, int], tuple[int, int]] | None = None) -> list[tuple[int, int, int, int, int]]:
+    """blocks: (old shard, class) -> (rows, bytes). Transfers (old shard, class, first rank, end rank, new shard); ranks count from the smallest row.
+
+    edges: (old shard, class) -> (rank, bytes) of edge_ranks' rows. Without them a row costs the mean of its block, which is exact for equal sizes.
+    """
     rows = sum(n for n, _ in blocks.values())
     low, over = divmod(rows, n_shards)
-    names = sorted(blocks)
+    names = []  # (old shard, class, first rank, rows, cost of a row); costs are fourfold, so the rows around an edge row can lie a little below and above it
+    for (old, cls), (n, size) in sorted(blocks.items()):
+        if edge := (edges or {}).get((old, cls)):
+            rank, own = edge
+            names += [(old, cls, a, b - a, cost) for a, b, cost in ((0, rank, 4 * own - 1), (rank, rank + 1, 4 * own), (rank + 1, n, 4 * own + 1)) if b > a]
+        else:
+            names.append((old, cls, 0, n, 4 * max(1, round(size / n))))
     source, sink, hub, extra = range(4)
     flow = Flow(4 + n_shards + len(names))
     shard, block = (lambda s: 4 + s), (lambda i: 4 + n_shards + i)
     stay, leave, enter = {}, {}, {}
-    for i, key in enumerate(names):
-        n, size = blocks[key]
+    for i, (old, _, _, n, cost) in enumerate(names):
         flow.arc(source, block(i), n, 0)
-        if 0 <= key[0] < n_shards:
-            stay[key] = flow.arc(block(i), shard(key[0]), n, 0)
-        leave[key] = flow.arc(block(i), hub, n, max(1, round(size / n)))
+        if 0 <= old < n_shards:
+            stay[i] = flow.arc(block(i), shard(old), n, 0)
+        leave[i] = flow.arc(block(i), hub, n, cost)
     for s in range(n_shards):
         enter[s] = flow.arc(hub, shard(s), rows, 0)
         flow.arc(shard(s), sink, low, 0)
@@ -106,17 +130,17 @@ def plan_transfers(blocks: dict[tuple[int, int], tuple[int, int]], n_shards: int
     assert sent == rows, (sent, rows)
     places = [[s, flow.sent(a)] for s, a in enter.items() if flow.sent(a)]
     out = []
-    for key in names:
-        at, left = 0, flow.sent(leave[key])
+    for i, (old, cls, at, _, _) in enumerate(names):
+        left = flow.sent(leave[i])
         while left:
             step = min(left, places[-1][1])
-            out.append((*key, at, at + step, places[-1][0]))
+            out.append((old, cls, at, at + step, places[-1][0]))
             at, left = at + step, left - step
             places[-1][1] -= step
             if not places[-1][1]:
                 places.pop()
-        if key in stay and flow.sent(stay[key]):
-            out.append((*key, at, at + flow.sent(stay[key]), key[0]))
+        if i in stay and flow.sent(stay[i]):
+            out.append((old, cls, at, at + flow.sent(stay[i]), old))
     return out
 
 
@@ -137,13 +161,15 @@ def reshard(docs: DataFrame, old_shard: Column, n_shards: int = 40) -> DataFrame
     for r in found:
         n, b = blocks.get((r["old_shard"], r["class"]), (0, 0))
         blocks[r["old_shard"], r["class"]] = n + r["n"], b + r["bytes"]
+    starts = spark.createDataFrame([(r["part"], r["old_shard"], r["class"], r["before"] - r["first"]) for r in found], "part long, old_shard int, class int, shift long")
+    ranked = placed.join(F.broadcast(starts), ["part", *key]).withColumn("rank", F.col("at") + F.col("shift"))
+    wanted = spark.createDataFrame([(*k, rank) for k, rank in edge_ranks(blocks, n_shards).items()], "old_shard int, class int, rank long")
+    edges = {(r["old_shard"], r["class"]): (r["rank"], r["size"]) for r in ranked.join(F.broadcast(wanted), [*key, "rank"]).collect()}  # a row for each new shard at most
     segments, used = [], [0] * n_shards
-    for old, cls, a, b, new in plan_transfers(blocks, n_shards):
+    for old, cls, a, b, new in plan_transfers(blocks, n_shards, edges):
         segments.append((old, cls, a, b, new, used[new]))
         used[new] += b - a
     plan = spark.createDataFrame(segments, "old_shard int, class int, low long, high long, shard int, slot0 long")
-    starts = spark.createDataFrame([(r["part"], r["old_shard"], r["class"], r["before"] - r["first"]) for r in found], "part long, old_shard int, class int, shift long")
-    ranked = placed.join(F.broadcast(starts), ["part", *key]).withColumn("rank", F.col("at") + F.col("shift"))
     joined = ranked.join(F.broadcast(plan), key).filter("rank >= low and rank < high")
     return joined.select("doc_id", "size", "text_crc32", "old_shard", "shard", (F.col("slot0") + F.col("rank") - F.col("low")).alias("slot"), (F.col("shard") != F.col("old_shard")).alias("moved"))
 
