@@ -46,6 +46,20 @@ def test_toxicity(spark):
     assert sum(a for a, b in pairs if b) >= 0.8 * sum(b for _, b in pairs)
 
 
+@pytest.mark.parametrize("each_class", [60, 1000])
+def test_toxicity_curve_rests_on_all_texts(monkeypatch, each_class):
+    """Each text's margin comes from a network that has not seen it, at every size of the sample."""
+    y = np.arange(2 * each_class) % 2
+    texts = [str(i).encode() for i in range(len(y))]
+    network, seen, scored, curve = toxicity.ToxicityNetwork(), [], [], []
+    monkeypatch.setattr(network, "_learn", lambda which, *a: seen.append(set(which.tolist())) or [])
+    monkeypatch.setattr(network, "text_margins", lambda own: scored.append({int(t) for t in own}) or np.array([float(t) for t in own]))
+    monkeypatch.setattr(toxicity, "platt", lambda margin, y, weight: curve.append(margin) or (1.0, 0.0))
+    network.fit(texts, y)
+    assert sorted(i for part in scored for i in part) == list(range(len(y))) and not any(a & b for a, b in zip(scored, seen, strict=False))
+    assert seen[-1] == set(range(len(y))) and curve[0].tolist() == list(range(len(y)))
+
+
 def test_quality(spark, sf):
     assert accuracy(held_out(spark, sf, op9_quality(spark, sf), 5, 0, "quality")) >= 0.97
 

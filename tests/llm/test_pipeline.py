@@ -1,7 +1,8 @@
 import importlib
 
-from tilefathom.llm import near_dedup, substring_dedup
+from tilefathom.llm import near_dedup, substring_dedup, toxicity
 from tilefathom.llm.queries import _vocabulary
+from tilefathom.llm.samples import crc_fold
 from tilefathom.llm.token_counts import load_tokenizer
 
 from . import brute
@@ -42,6 +43,19 @@ def test_stages_one_by_one(spark, sf, monkeypatch):
     assert got == sizes
 
 
+def test_toxic_rows_are_gone(spark, monkeypatch):
+    """What the network scores at 0.7 and above leaves the pipeline, and that holds most held-out toxic texts."""
+    pipeline, sf = importlib.import_module("corpus_pipeline"), "/root/testdata/sf0.1"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    network = toxicity.train(docs, labels, crc_fold("doc_id", 3) != 1)
+    monkeypatch.setattr(toxicity, "train", lambda *a: network)
+    kept = {r.doc_id for r in pipeline.drop_toxic(spark, docs, sf).select("doc_id").collect()}
+    high = {r.doc_id: r.score >= 0.7 for r in toxicity.score(docs, network).collect()}
+    assert kept == {d for d, above in high.items() if not above}
+    toxic = {r.doc_id for r in labels.filter("toxic = 1").filter(crc_fold("doc_id", 3) == 1).collect()} & set(high)
+    assert len(toxic - kept) >= 0.8 * len(toxic) > 0
+
+
 def test_effects_keep_extra_columns(spark):
     docs = spark.createDataFrame([(1, "a b c d e", {"k": 1}), (2, "A b c d e", None)], "doc_id long, text string, extra map<string,int>")
     assert [tuple(r) for r in near_dedup.deduplicated(docs).collect()] == [(1, "a b c d e", {"k": 1})]

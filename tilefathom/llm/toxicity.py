@@ -3,8 +3,8 @@
 Words are runs of letters, digits and non-ASCII characters, A-Z lower-cased (a longer one is cut every MOST_BYTES bytes; nothing is dropped). A
 word's input is the two end states of a bidirectional layer over its bytes, and learned vectors of the word and of its first bytes (KINDS), where
 at least `least_texts` training texts hold it (else a common one). They start from the log ratio of its shares in the two classes. A window is `size` words; windows overlap by half, and all windows of a text are scored: a bidirectional layer over the words, attention over its states, a logit.
-A text's margin is its largest window logit, turned to a probability by a logistic curve; it is fit on a fifth of the texts with a
-network that hasn't seen them, the classes weighted as all usable labels have them, and the network is then trained on all.
+A text's margin is its largest window logit, turned to a probability by a logistic curve; it is fit on all texts, each fifth
+with a network that hasn't seen it, the classes weighted as all usable labels have them, and the network is then trained on all.
 
 Training (numpy, backpropagation through time) takes at most `texts_a_class` texts of each label. The first pass takes the windows of each toxic text with the largest
 starting ratios, later ones those that score highest, against the highest and as many other windows of the clean texts. Different words are run once and kept in a bounded memo.
@@ -15,7 +15,7 @@ Null, empty or wordless texts score 0. Without texts of both labels, all score 0
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -181,25 +181,28 @@ class ToxicityNetwork:
         gates = self.word_gates(items, where)
         return self.window_logits(gates, back, items.window, items.stop)
 
-    def fit(self, texts: list[bytes], y: np.ndarray, share: float | None = None, passes: int = 4, least_texts: int = 3, highest: int = 3, batch: int = 128, rate: float = 0.01, few: int = 800, seed: int = 11) -> list[float]:
-        """share: that of toxic texts among all, for the curve."""
+    def fit(self, texts: list[bytes], y: np.ndarray, share: float | None = None, each: Callable = map, passes: int = 4, least_texts: int = 3, highest: int = 3, batch: int = 128, rate: float = 0.01, seed: int = 11) -> list[float]:
+        """share: that of toxic texts among all, for the curve. each: a map over the networks to learn, the last of which learns from all texts."""
         place = np.zeros(len(y), int)
         for c in (0, 1):
             place[y == c] = np.arange((y == c).sum())
         folds = 5 if min(np.bincount(y, minlength=2)) >= 5 else 1
         own = (texts, y, passes, least_texts, highest, batch, rate, seed)
-        losses: list[float] = []
-        margin = np.full(len(y), np.nan)
-        # a fifth stays unseen for the curve, with few texts each fifth in turn; the last network learns from all
-        for fold in range(folds if len(y) < few else min(folds, 1)):
-            losses = self._learn(np.flatnonzero(place % folds != fold) if folds > 1 else np.arange(len(y)), *own)
-            out = np.flatnonzero(place % folds == fold)
-            margin[out] = self.text_margins([texts[i] for i in out])
-        if folds > 1:
-            losses = self._learn(np.arange(len(y)), *own)
-        known = np.flatnonzero(~np.isnan(margin))
-        counts, share = np.bincount(y[known], minlength=2), y.mean() if share is None else share
-        self.curve = platt(margin[known], y[known], np.where(y[known] == 1, share / counts[1], (1 - share) / counts[0]) * len(known))
+
+        def learn(fold: int) -> tuple[np.ndarray, dict, list[float]]:
+            losses = self._learn(np.flatnonzero(place % folds != fold) if fold < folds and folds > 1 else np.arange(len(y)), *own)
+            if fold < folds:
+                return self.text_margins([texts[i] for i in np.flatnonzero(place % folds == fold)]), {}, losses
+            return np.zeros(0), {"p": self.p} | {kind: getattr(self, kind) for kind in KINDS}, losses
+
+        # each fifth in turn stays unseen for the curve
+        *parts, (_, state, losses) = each(learn, range(folds + 1))
+        vars(self).update(state)
+        margin = np.zeros(len(y))
+        for fold, (found, _, _) in enumerate(parts):
+            margin[place % folds == fold] = found
+        counts, share = np.bincount(y, minlength=2), y.mean() if share is None else share
+        self.curve = platt(margin, y, np.where(y == 1, share / counts[1], (1 - share) / counts[0]) * len(y))
         return losses
 
     def text_margins(self, texts: list[bytes]) -> np.ndarray:
@@ -262,7 +265,9 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, label_col: str = "
         return None
     share = labels.filter(usable & F.col(label_col).isin(0, 1)).agg(F.avg(label_col)).first()[0]
     network = ToxicityNetwork()
-    network.fit([r["text"].encode() for r in rows], y, share, **options)
+    context = docs.sparkSession.sparkContext
+    each = lambda learn, folds: context.parallelize(folds, len(folds)).map(learn).collect()  # noqa: E731  # a task for each network
+    network.fit([r["text"].encode() for r in rows], y, share, each, **options)
     return network
 
 
