@@ -1,9 +1,10 @@
 import random
 
+import pyarrow as pa
 import pytest
 
 from tilefathom.llm.components import components
-from tilefathom.llm.near_dedup import deduplicated, near_duplicates
+from tilefathom.llm.near_dedup import deduplicated, near_duplicates, shingle_sets, signatures
 from tilefathom.llm.queries import op10_near_dedup
 
 from . import brute
@@ -39,6 +40,19 @@ def test_large_groups_in_small_blocks(spark, limits):
     assert rows(near_duplicates(frame, **limits)) == sorted(brute.near(docs))
 
 
+def test_pairs_with_a_low_estimate(spark):
+    """Similar pairs (31 of 41 shingles) of which at most 34 of 64 minwise values agree."""
+    docs = []
+    for s in (714, 4812, 6120):
+        words = [f"s{s}w{i}" for i in range(40)]
+        docs += [(2 * s, " ".join(words)), (2 * s + 1, " ".join(words[:35] + [f"e{i}" for i in range(5)]))]
+    ((_, _, sizes, hashes),) = shingle_sets(pa.array([t for _, t in docs]), 5)
+    signature = signatures(sizes, hashes, 64)
+    assert all((signature[i] == signature[i + 1]).sum() <= 34 for i in (0, 2, 4))
+    got = rows(near_duplicates(spark.createDataFrame(docs, "doc_id long, text string")))
+    assert got == sorted(brute.near(docs)) and sum(not r[3] for r in got) == 3
+
+
 def test_empty_null_and_repeated(spark):
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert near_duplicates(empty).count() == 0

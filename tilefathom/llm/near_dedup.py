@@ -7,11 +7,12 @@ one, if fewer). Texts are linked if 100 * intersection >= percent * union; compo
    minwise values).
 2. Chosen paths: each of `trees` independent trees sends a document from the root to the node of its value in one chosen minwise token. A node
    of more than `node_rows` documents branches again, by two tokens chosen from the node's path, up to `depth` times. A pair of similarity s misses
-   all nodes of the first level with probability (1 - s) ** trees: 1.5e-5 at 0.75 with 8 trees, and less above.
+   all nodes of the first level with probability (1 - s) ** trees: 6e-8 at 0.75 with 12 trees, and less above. Where all its nodes branch
+   twice it misses with 1.0e-6 at 0.75 (tokens taken as independent).
 3. A small node is compared exhaustively on signatures; what may be similar (estimate over `slack` standard deviations below the threshold)
-   is tied together, by a tie to the smallest member. A node that is still large after `depth` levels shares that many
+   is tied together, by a tie to the smallest member; at 0.75 the estimate is too low for 1.0e-7 of the pairs. A node that is still large after `depth` levels shares that many
    minwise tokens more: it is tied as a whole. Ties have as many rows as members, never all pairs.
-4. Components of the ties are clusters. Inside a cluster all pairs that may be similar are confirmed on the full sets, unless they are linked
+4. Components of the ties are clusters. Inside a cluster all pairs of fitting sizes are confirmed on the full sets, without the estimate, unless they are linked
    already through others. A cluster of up to `cluster_rows` is one group of rows. In a larger one every member is first confirmed
    against the smallest member; those linked to it are one component, so only the others ("outsiders") are left to be confirmed, against all
    members, in blocks of `cluster_rows` / 2 outsiders by as many members.
@@ -171,14 +172,12 @@ def _paths(reps: DataFrame, trees: int, tokens: int, node_rows: int, depth: int)
     raise AssertionError
 
 
-def _confirm(ids: np.ndarray, sets: list[np.ndarray], signature: np.ndarray, percent: int, least: float, linked: np.ndarray, todo: np.ndarray) -> list[tuple[int, int]]:
+def _confirm(ids: np.ndarray, sets: list[np.ndarray], percent: int, linked: np.ndarray, todo: np.ndarray) -> list[tuple[int, int]]:
     """Links that join the labels `linked` of a group: row by row of `todo` against all others not yet joined with it."""
     sizes = np.fromiter(map(len, sets), np.int64, len(sets))
     out = []
     for i in todo.tolist():
         others = np.flatnonzero((linked != linked[i]) & (100 * np.minimum(sizes, sizes[i]) >= percent * np.maximum(sizes, sizes[i])))
-        if len(others):
-            others = others[(signature[others] == signature[i]).mean(axis=1) >= least]
         for a in range(0, len(others), 256):
             some = others[a : a + 256]
             some = some[linked[some] != linked[i]]
@@ -195,33 +194,33 @@ def _confirm(ids: np.ndarray, sets: list[np.ndarray], signature: np.ndarray, per
     return out
 
 
-def _links(docs: DataFrame, reps: DataFrame, clusters: DataFrame, percent: int, k: int, tokens: int, least: float, cluster_rows: int) -> DataFrame:
+def _links(docs: DataFrame, clusters: DataFrame, percent: int, k: int, cluster_rows: int) -> DataFrame:
     """(a, b): confirmed links that connect all similar members of each cluster(node, root)."""
     parts = partitions_for(docs.sparkSession)
     members = clusters.select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
     sizes = members.groupBy("cluster").agg(F.count("*").alias("m"))
-    members = members.join(sizes, "cluster").join(reps.select("doc_id", "signature"), "doc_id")
-    near = maybe_among(docs, members.select("doc_id")).join(members, "doc_id").select("doc_id", "text", "cluster", "m", "signature")
+    members = members.join(sizes, "cluster")
+    near = maybe_among(docs, members.select("doc_id")).join(members, "doc_id").select("doc_id", "text", "cluster", "m")
 
     def sets(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         for a, b, n, hashes in shingle_sets(part.column(1), k):
             cut = np.concatenate([[0], np.cumsum(n)])
             blobs = pa.array([hashes[x:y].tobytes() for x, y in zip(cut[:-1], cut[1:], strict=True)], pa.binary())
-            yield pa.RecordBatch.from_arrays([*(part.column(c).slice(a, b - a) for c in (2, 3, 0, 4)), blobs], ["cluster", "m", "doc_id", "signature", "shingles"])
+            yield pa.RecordBatch.from_arrays([*(part.column(c).slice(a, b - a) for c in (2, 3, 0)), blobs], ["cluster", "m", "doc_id", "shingles"])
 
-    whole = stash(map_arrow(near, sets, "cluster long, m long, doc_id long, signature array<int>, shingles binary"), "cluster-sets").dropDuplicates(["cluster", "doc_id"])
+    whole = stash(map_arrow(near, sets, "cluster long, m long, doc_id long, shingles binary"), "cluster-sets").dropDuplicates(["cluster", "doc_id"])
 
-    def read(group: pa.Table) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
+    def read(group: pa.Table) -> tuple[np.ndarray, list[np.ndarray]]:
         blobs = group.column("shingles")
-        return group.column("doc_id").to_numpy(), [np.frombuffer(x.as_buffer(), np.uint64) for x in blobs], _matrix(group.column("signature"))
+        return group.column("doc_id").to_numpy(), [np.frombuffer(x.as_buffer(), np.uint64) for x in blobs]
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in _grouped(batches, 1):
-            ids, own, signature = read(group)
-            found = _confirm(ids, own, signature, percent, least, np.arange(len(ids)), np.arange(len(ids)))
+            ids, own = read(group)
+            found = _confirm(ids, own, percent, np.arange(len(ids)), np.arange(len(ids)))
             yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in found], pa.int64()) for c in (0, 1)], ["a", "b"])
 
-    small = whole.filter(F.col("m") <= cluster_rows).select("cluster", "doc_id", "signature", "shingles").repartition(parts, "cluster").sortWithinPartitions("cluster", "doc_id")
+    small = whole.filter(F.col("m") <= cluster_rows).select("cluster", "doc_id", "shingles").repartition(parts, "cluster").sortWithinPartitions("cluster", "doc_id")
     links = small.mapInArrow(compare, "a long, b long")
     large = whole.filter(F.col("m") > cluster_rows)
     if large.isEmpty():
@@ -245,16 +244,16 @@ def _links(docs: DataFrame, reps: DataFrame, clusters: DataFrame, percent: int,
     block = lambda n, seed: F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.col(n)).cast("int")
     outer = all_rows.join(outside, ["cluster", "doc_id"]).withColumns({"o": block("out_blocks", 1), "i": F.explode(F.sequence(F.lit(0), F.col("in_blocks") - 1)), "outside": F.lit(True)})
     inner = all_rows.withColumns({"i": block("in_blocks", 2), "o": F.explode(F.sequence(F.lit(0), F.col("out_blocks") - 1)), "outside": F.lit(False)})
-    wanted = ["cluster", "o", "i", "outside", "doc_id", "signature", "shingles"]
+    wanted = ["cluster", "o", "i", "outside", "doc_id", "shingles"]
     blocks = outer.select(*wanted).unionByName(inner.select(*wanted)).join(first, ["cluster", "doc_id"]).select(*wanted, "linked")
 
     def blockwise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in _grouped(batches, 3):
-            ids, own, signature = read(group)
+            ids, own = read(group)
             _, same = np.unique(ids, return_inverse=True)  # an outsider can stand on both sides
             linked = np.where(group.column("linked").to_numpy(), -1, same)  # all that are linked to the first member are one already
             todo = np.flatnonzero(group.column("outside").to_numpy())
-            found = _confirm(ids, own, signature, percent, least, linked, todo)
+            found = _confirm(ids, own, percent, linked, todo)
             yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in found], pa.int64()) for c in (0, 1)], ["a", "b"])
 
     dealt = blocks.repartition(parts, "cluster", "o", "i").sortWithinPartitions("cluster", "o", "i", "doc_id")
@@ -262,7 +261,7 @@ def _links(docs: DataFrame, reps: DataFrame, clusters: DataFrame, percent: int,
 
 
 def near_duplicates(
-    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 8, tokens: int = TOKENS, node_rows: int = 1000, depth: int = 2, cluster_rows: int = 1000, slack: float = 4.0
+    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 12, tokens: int = TOKENS, node_rows: int = 1000, depth: int = 2, cluster_rows: int = 1000, slack: float = 5.5
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each row of docs(doc_id, text)."""
     parts = partitions_for(docs.sparkSession)
@@ -293,7 +292,7 @@ def near_duplicates(
     compared = small.join(reps, "doc_id").select("node", "doc_id", "n_shingles", "signature").repartition(parts, "node").sortWithinPartitions("node", "doc_id").mapInArrow(tie, "a long, b long")
     tied_whole = large.join(large.groupBy("node").agg(F.min("doc_id").alias("b")), "node").select(F.col("doc_id").alias("a"), "b")
     clusters = components(compared.unionByName(tied_whole))
-    links = _links(docs, reps, clusters, percent, shingle, tokens, least, cluster_rows)
+    links = _links(docs, clusters, percent, shingle, cluster_rows)
     groups = components(links).withColumnRenamed("node", "rep")
     roots = classes.join(groups, "rep", "left").select(*sets, F.coalesce("root", "rep").alias("component_id"))
     found = features.select("doc_id", *sets).join(roots, sets, "left")
