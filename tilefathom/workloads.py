@@ -22,8 +22,8 @@ from .sources.points import PointSet
 from .sources.tables import table
 from .sources.tiles import Pages, TileTree, build_tiles
 
-#: query points for each experimental point; the full setting is 100
-N_QUERIES = 5
+#: query points for each experimental point, as in the source; n is a parameter for quicker runs
+N_QUERIES = 100
 COSTS = "nodes double, buffered double, leaves double, cpu_ms double, peak_percent double"
 METHODS = ("sweep", "secant", "prune", "prune_low")
 
@@ -115,7 +115,7 @@ def progress(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cost_by_sites(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame:
-    tt, points = D.tile_tree(spark, sf_dir, "events2"), query_points(D.point_set(spark, sf_dir, "events2"), 64)
+    tt, points = D.tile_tree(spark, sf_dir, "events2"), query_points(D.point_set(spark, sf_dir, "events2"), max(64, n))
     pages, rows = tt.pages(), []
     for m in (1, 2, 4, 8, 16, 32):
         scores = [Score.nearest_site([points[(i + 7 * j) % len(points)] for j in range(m)]) for i in range(n)]
