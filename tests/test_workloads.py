@@ -17,3 +17,12 @@ def test_hundred_query_points(spark, sf, runs):
     workloads.WORKLOADS["w01_cost_by_phi"](spark, sf)
     workloads.WORKLOADS["w06_cost_by_sites"](spark, sf)
     assert runs and all(len(scores) == 100 for _, scores in runs)
+
+
+def test_dimensions_over_the_whole_table(spark, sf, runs):
+    rows = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    workloads.WORKLOADS["w03_cost_by_d"](spark, sf)
+    assert len(runs) == 12 and {n for n, _ in runs} == {rows}
+    del runs[:]
+    workloads.cost_by_d(spark, sf, 5, 1 / 3)
+    assert all(n < rows / 2 and len(scores) == 5 for n, scores in runs)

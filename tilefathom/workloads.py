@@ -86,10 +86,11 @@ def cost_by_n(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame
     return spark.createDataFrame(rows, f"method string, n long, {COSTS}")
 
 
-def cost_by_d(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame:
+def cost_by_d(spark: SparkSession, sf_dir: str, n: int = N_QUERIES, share: float = 1.0) -> DataFrame:
+    """share: part of lineitem; a third of sf0.1 has the 200,000 points that the source takes."""
     rows = []
     for d, name in ((2, "lineitem2"), (3, "lineitem3"), (4, "lineitem4")):
-        ps = _slice(spark, sf_dir, name, 1 / 3)
+        ps = _slice(spark, sf_dir, name, share)
         tt = build_tiles(ps, D.tile_rows_for(D.point_set(spark, sf_dir, "lineitem2t").n))
         pages, scores = tt.pages(), _unkeyed_distances(spark, sf_dir, d, n)
         rows += [(m, d, *mean_costs(tt, pages, scores, m)) for m in METHODS]
