@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from tilefathom.llm.decontaminate import contamination
+from tilefathom.llm.decontaminate import contamination, decontaminated
 from tilefathom.llm.queries import op2_decontamination
 
 from . import brute
@@ -39,3 +39,19 @@ def test_strategies_agree(spark, sf):
     docs, items = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
     one, two = (sorted(map(str, contamination(docs, items, strategy=s).collect())) for s in ("broadcast", "shuffle"))
     assert one == two
+
+
+@pytest.mark.parametrize("strategy", ["broadcast", "shuffle"])
+def test_repeated_and_null_ids(spark, strategy):
+    """Rows that share an id, or have none, are judged by their own texts."""
+    other = " ".join(f"w{i}" for i in range(60))
+    docs = [(1, LINE), (1, other), (1, LINE), (None, LINE + " tail"), (None, None), (None, other + " " + LINE), (2, "x " * 900 + LINE), (3, "")] + [(4, LINE)] * 40
+    items = [(7, LINE), (8, " ".join(LINE.split()[1:14])), (8, "another text of the same item that has fourteen words in a row to be hit")]
+    d = spark.createDataFrame([(i, t, n, {"a": n}) for n, (i, t) in enumerate(docs)], "doc_id long, text string, n_words int, __key2 map<string,int>").repartition(3)
+    b = spark.createDataFrame(items, "item_id long, text string")
+    want = brute.decontaminate(docs, items)
+    found = contamination(d, b, strategy=strategy).select("doc_id", "n_words", "n_hit", F.size("item_ids"), F.sha2(F.array_join("item_ids", ","), 256), "contaminated")
+    assert sorted(map(str, map(tuple, found.collect()))) == sorted(map(str, want))
+    kept = decontaminated(d, b, strategy=strategy)
+    assert kept.columns == d.columns
+    assert sorted(r.n_words for r in kept.collect()) == [n for n, w in enumerate(want) if not w[5]]

@@ -6,11 +6,13 @@ text keeps the minimum of every `window` words (winnowing: runs of equal minima
 sure to share a fingerprint with it. Hits of the fingerprint join are then extended: the hashes of the windows behind a common fingerprint
 are compared with the test windows, and equal ones mark their words. Items shorter than a window have the whole item as fingerprint.
 
-Two strategies, with equal results: "broadcast" sends the test index to the executors, if the test words are at most
-`broadcast_bytes` (checked); "shuffle" joins fingerprints and windows as tables. "auto" chooses by that check.
+Two strategies, with equal results for every input: "broadcast" sends the test index to the executors, if the test words are at most
+`broadcast_bytes` (checked); "shuffle" joins fingerprints and windows as tables. "auto" chooses by that check. What a text holds depends on
+the text alone, so the joins go by a digest of it and never by doc_id: null and repeated ids are rows like others, and equal texts are looked up once.
 
 Null or empty texts have no words, are never hit, and null or wordless items have no windows; an item without id can hit but is not
-listed. Repeated items and ties count once, repeated documents each on their own. Extra columns are ignored.
+listed. Repeated items and ties count once, repeated documents each on their own. Empty tables give no rows, or rows without hits. Extra columns are ignored
+by `contamination` and kept by `decontaminated`, whatever their names.
 """
 
 from __future__ import annotations
@@ -19,13 +21,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .frames import map_arrow, maybe_among, stash
 
 BROADCAST_BYTES = 32 << 20
+#: tasks that the copies of one text are dealt to in a lookup
+COPY_TASKS = 16
 
 
 def _minima(hashes: np.ndarray, k: int, window: int) -> np.ndarray:
@@ -128,9 +132,13 @@ def _scan(docs: DataFrame, index: TestIndex) -> DataFrame:
     return map_arrow(docs, batch, f"doc_id {kind}, n_words long, n_hit long, item_ids array<string>")
 
 
+def _text_key() -> Column:
+    """128 bits that stand for a text in joins; null for a null text, which nothing hits."""
+    return F.md5(F.col("text").cast("binary"))
+
+
 def _shuffled(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFrame:
-    """The same by joins: fingerprints first, then the windows behind common fingerprints, then covered words by document."""
-    kind = dict(docs.dtypes)["doc_id"]
+    """(__key, n_hit, item_ids) of each different text that is hit, by joins: fingerprints first, then the windows behind common fingerprints, then covered words by text."""
 
     def rows(of: str, want: str):
         """Map function: fingerprints or windows of texts as rows."""
@@ -159,21 +167,42 @@ def _shuffled(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFra
 
         return batch
 
-    schema = "id {}, start long, length int, print long, whole long"
+    schema = "id string, start long, length int, print long, whole long"
     short: list[int] = []
-    tests = stash(map_arrow(items.select(F.col("item_id").alias("id"), "text"), rows("items", "windows"), schema.format("string")), "test-windows")
+    tests = stash(map_arrow(items.select(F.col("item_id").alias("id"), "text"), rows("items", "windows"), schema), "test-windows")
     short = [r[0] for r in tests.select("length").distinct().filter(F.col("length") < window).collect()]  # at most window - 1 numbers
-    prints = map_arrow(docs, rows("docs", "prints"), schema.format(kind)).select("id", "length", "print")
-    hit_docs = stash(prints.join(tests.select("length", "print").distinct(), ["length", "print"], "left_semi").select(F.col("id").alias("doc_id")).distinct(), "hit-docs")
-    near = maybe_among(docs, hit_docs).join(hit_docs, "doc_id", "left_semi").select("doc_id", "text")
-    found = map_arrow(near, rows("docs", "windows"), schema.format(kind)).join(tests.select("length", "print", "whole", F.col("id").alias("item_id")), ["length", "print", "whole"])
-    found = stash(found.select("id", "start", "length", "item_id"), "hit-windows")
-    covered = found.select("id", F.explode(F.sequence("start", F.col("start") + F.col("length") - 1)).alias("w")).distinct().groupBy("id").agg(F.count("*").alias("n_hit"))
-    listed = found.groupBy("id").agg(F.sort_array(F.collect_set("item_id")).alias("item_ids"))
-    sizes = _scan(docs, TestIndex([], [], window, k)).select("doc_id", "n_words")
-    both = covered.join(listed, "id").withColumnRenamed("id", "doc_id")
-    joined = sizes.join(both, "doc_id", "left")
-    return joined.select("doc_id", "n_words", F.coalesce("n_hit", F.lit(0)).alias("n_hit"), F.coalesce("item_ids", F.array().cast("array<string>")).alias("item_ids"))
+    texts = docs.filter("text is not null").select(_text_key().alias("__key"), "text")
+    prints = map_arrow(texts, rows("docs", "prints"), schema).select(F.col("id").alias("__key"), "length", "print")
+    hit = stash(prints.join(tests.select("length", "print").distinct(), ["length", "print"], "left_semi").select("__key").distinct(), "hit-texts")
+    # one row for each different text that shares a fingerprint; copies meet only in the minimum, which is taken before the shuffle
+    near = maybe_among(texts, hit, "__key").join(hit, "__key", "left_semi").groupBy("__key").agg(F.min("text").alias("text"))
+    found = map_arrow(near, rows("docs", "windows"), schema).join(tests.select("length", "print", "whole", F.col("id").alias("item_id")), ["length", "print", "whole"])
+    found = stash(found.select(F.col("id").alias("__key"), "start", "length", "item_id"), "hit-windows")
+    covered = found.select("__key", F.explode(F.sequence("start", F.col("start") + F.col("length") - 1)).alias("w")).distinct().groupBy("__key").agg(F.count("*").alias("n_hit"))
+    listed = found.groupBy("__key").agg(F.sort_array(F.collect_set("item_id")).alias("item_ids"))
+    return stash(covered.join(listed, "__key"), "hit-counts")
+
+
+def _counted(docs: DataFrame) -> DataFrame:
+    """docs(doc_id, __key, text) as (doc_id, __key, n_words)."""
+    kind = dict(docs.dtypes)["doc_id"]
+
+    def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        n_words = np.concatenate([np.diff(words.first) for _, _, words in K.word_slices(part.column(2), K.ALPHANUMERIC)])
+        yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(n_words)], ["doc_id", "__key", "n_words"])
+
+    return map_arrow(docs, batch, f"doc_id {kind}, __key string, n_words long")
+
+
+def _by_joins(docs: DataFrame, items: DataFrame, window: int, k: int) -> DataFrame:
+    """(doc_id, n_words, n_hit, item_ids) of each row: the texts that are hit are looked up by their digest, copies of one text over several tasks."""
+    hits = _shuffled(docs, items, window, k)
+    some, rest = maybe_among(_counted(docs.select("doc_id", _text_key().alias("__key"), "text")), hits.select("__key"), "__key", split=True)
+    salt = F.pmod(F.monotonically_increasing_id(), F.lit(COPY_TASKS)).cast("int")
+    spread = hits.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(COPY_TASKS - 1))))
+    looked = some.withColumn("__salt", salt).join(spread, ["__key", "__salt"], "left")
+    none = [F.lit(0).cast("long").alias("n_hit"), F.array().cast("array<string>").alias("item_ids")]
+    return looked.select("doc_id", "n_words", F.coalesce("n_hit", none[0]).alias("n_hit"), F.coalesce("item_ids", none[1]).alias("item_ids")).unionByName(rest.select("doc_id", "n_words", *none))
 
 
 def _index(items: DataFrame, window: int, k: int, broadcast_bytes: int) -> TestIndex | None:
@@ -192,20 +221,28 @@ def _texts(items: DataFrame) -> DataFrame:
 def contamination(docs: DataFrame, items: DataFrame, window: int = 13, k: int = 5, share: int = 20, broadcast_bytes: int = BROADCAST_BYTES, strategy: str = "auto") -> DataFrame:
     """(doc_id, n_words, n_hit, item_ids, contaminated) of each row of docs(doc_id, text) against items(item_id, text).
 
-    contaminated: n_hit > 0 and share * n_hit >= n_words. The "shuffle" strategy takes doc_id as unique.
+    contaminated: n_hit > 0 and share * n_hit >= n_words.
     """
     docs, items = docs.select("doc_id", "text"), _texts(items)
     index = None if strategy == "shuffle" else _index(items, window, k, broadcast_bytes if strategy == "auto" else 1 << 62)
-    hits = _scan(docs, index) if index else _shuffled(docs, items.distinct(), window, k)
+    hits = _scan(docs, index) if index else _by_joins(docs, items.distinct(), window, k)
     return hits.withColumn("contaminated", (F.col("n_hit") > 0) & (share * F.col("n_hit") >= F.col("n_words")))
 
 
-def decontaminated(docs: DataFrame, items: DataFrame, window: int = 13, k: int = 5, share: int = 20, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
-    """The rows of docs that aren't contaminated, with all their columns."""
-    index, at = _index(_texts(items), window, k, broadcast_bytes), docs.columns.index("text")
+def decontaminated(docs: DataFrame, items: DataFrame, window: int = 13, k: int = 5, share: int = 20, broadcast_bytes: int = BROADCAST_BYTES, strategy: str = "auto") -> DataFrame:
+    """The rows of docs that aren't contaminated, with all their columns. A row goes or stays by its own text, whatever its id."""
+    items, at = _texts(items), docs.columns.index("text")
+    index = None if strategy == "shuffle" else _index(items, window, k, broadcast_bytes if strategy == "auto" else 1 << 62)
     if index is None:
-        gone = stash(contamination(docs, items, window, k, share, strategy="shuffle").filter("contaminated").select("doc_id"), "contaminated")
-        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+        hits = _shuffled(docs.select("text"), items.distinct(), window, k)
+        # a text's number of words is that of its windows' table, so it is counted for texts that are hit only
+        keyed = maybe_among(docs.select(F.lit(None).cast("long").alias("doc_id"), _text_key().alias("__key"), "text"), hits.select("__key"), "__key")
+        sizes = _counted(keyed).groupBy("__key").agg(F.max("n_words").alias("n_words"))
+        gone = stash(hits.join(sizes, "__key").filter(share * F.col("n_hit") >= F.col("n_words")).select("__key"), "contaminated")
+        some, rest = maybe_among(docs.withColumn("__key", _text_key()), gone, "__key", split=True)
+        salt = F.pmod(F.monotonically_increasing_id(), F.lit(COPY_TASKS)).cast("int")
+        spread = gone.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(COPY_TASKS - 1))))
+        return some.withColumn("__salt", salt).join(spread, ["__key", "__salt"], "left_anti").select(*docs.columns).unionByName(rest.select(*docs.columns))
     shared = docs.sparkSession.sparkContext.broadcast(index)
 
     def batch(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
