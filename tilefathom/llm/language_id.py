@@ -7,7 +7,8 @@ not pass the end of a unit, equal units have equal positions: a worker runs each
 
 Training takes at most `texts_a_language` texts of each language, those of the smallest hash of the id (a documented bound), and at most `most_units` different units of
 them; nothing else depends on a sample. Null or empty texts, and texts without a letter, are `und` with score 0. Without
-any labelled text all are `und`. Ties go to the first language in the order of names. Extra columns are ignored.
+any labelled text all are `und`. Ties go to the first language in the order of names. Rows with a null id are scored and never learned from; rows that repeat an id are
+scored each by its own text. An empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ from pyspark.sql import functions as F
 from . import textkernel as K
 from .frames import map_arrow
 from .gru import Adam, Params, byte_matrix, gru_backward, gru_forward, init_gru, memo_for, softmax
+from .samples import one_text_each
 
 MOST_BYTES = 24
 
@@ -110,12 +112,12 @@ class ByteNetwork:
 
 
 def training_texts(docs: DataFrame, lang_col: str, usable: Column, texts_a_language: int) -> list:
-    """Rows (doc_id, text, lang): the bounded sample; ids are chosen first, so only chosen texts leave the executors."""
-    named = docs.filter(usable & F.col(lang_col).isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
+    """Rows (doc_id, lang, text): the bounded sample; ids are chosen first, so only chosen texts leave the executors. An id that repeats takes a place for each row and counts once for each of its languages,
+    with the smallest of its texts. Each task keeps at most texts_a_language rows of a language before the shuffle (the plan limits the ranks there)."""
+    named = docs.filter(usable & F.col(lang_col).isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", F.col(lang_col).alias("lang"), "text")
     rank = F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    chosen = named.select("doc_id", F.col(lang_col).alias("lang")).withColumn("rank", rank).filter(F.col("rank") <= texts_a_language).select("doc_id").distinct()
-    texts = named.join(F.broadcast(chosen), "doc_id", "left_semi").select("doc_id", "text", F.col(lang_col).alias("lang"))
-    return sorted(texts.collect(), key=lambda r: (r["doc_id"], r["lang"]))
+    chosen = named.select("doc_id", "lang").withColumn("rank", rank).filter(F.col("rank") <= texts_a_language).select("doc_id", "lang").distinct()
+    return one_text_each(named.join(F.broadcast(chosen), ["doc_id", "lang"], "left_semi"))
 
 
 def train(docs: DataFrame, usable: Column, lang_col: str = "lang", texts_a_language: int = 120, most_units: int = 40_000) -> ByteNetwork | None:

@@ -16,13 +16,20 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def _held_out(folds: int, fold: int):
+    """True for ids of the fold that nothing is learned from; false for a null id, which has no remainder (and isn't learned from either)."""
+    from .samples import crc_fold
+
+    return F.coalesce(crc_fold("doc_id", folds) == fold, F.lit(False)).alias("held_out")
+
+
 def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .language_id import identify, train
     from .samples import crc_fold
 
     docs = _table(spark, sf_dir, "documents")
     found = identify(docs, train(docs, crc_fold("doc_id", 5) != 0))
-    return found.select("doc_id", (crc_fold("doc_id", 5) == 0).alias("held_out"), "lang_pred", "score")
+    return found.select("doc_id", _held_out(5, 0), "lang_pred", "score")
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,7 +66,7 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     docs = _table(spark, sf_dir, "documents")
     found = score(docs, train(docs, _table(spark, sf_dir, "labels"), crc_fold("doc_id", 3) != 1))
-    return found.select("doc_id", (crc_fold("doc_id", 3) == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+    return found.select("doc_id", _held_out(3, 1), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -80,7 +87,7 @@ def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     docs = _table(spark, sf_dir, "documents")
     found = score(docs, train(docs, _table(spark, sf_dir, "labels"), crc_fold("doc_id", 5) != 0))
-    return found.select("doc_id", (crc_fold("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+    return found.select("doc_id", _held_out(5, 0), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
 def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

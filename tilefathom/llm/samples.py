@@ -4,21 +4,25 @@ from __future__ import annotations
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 
+def one_text_each(found: DataFrame) -> list:
+    """The rows of found(doc_id, text, and a label), one for each id and label: of several texts under one id the smallest counts."""
+    own = [c for c in found.columns if c != "text"]
+    return sorted(found.groupBy(*own).agg(F.min("text").alias("text")).collect(), key=lambda r: tuple(r[c] for c in own))
+
+
 def labelled_texts(docs: DataFrame, labels: DataFrame, label_col: str, usable: Column, texts_a_class: int) -> list:
-    """Rows (doc_id, text, y): at most texts_a_class rows of each label 0 and 1, those of the smallest hash of the id.
+    """Rows (doc_id, y, text): at most texts_a_class rows of each label 0 and 1, those of the smallest hash of the id.
 
-    Ids are chosen on the labels alone, so only chosen texts leave the executors. Null ids, labels and texts are left out; an id with both labels
-    counts once for each.
+    Ids are chosen on the labels alone, each label by a limit that every task applies to its own rows first, so only chosen texts leave the executors and
+    no task holds a class. A label that repeats takes a place each time. Null ids, labels and texts are left out; an id with both labels counts once for each, one with several texts by its smallest.
     """
-    named = labels.filter(usable & F.col("doc_id").isNotNull() & F.col(label_col).isin(0, 1)).select("doc_id", F.col(label_col).cast("int").alias("y")).distinct()
-    rank = F.row_number().over(W.partitionBy("y").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    chosen = named.withColumn("rank", rank).filter(F.col("rank") <= texts_a_class).drop("rank")  # 2 * texts_a_class rows at most
-    found = docs.filter("text is not null").select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    return sorted(found.collect(), key=lambda r: (r["doc_id"], r["y"], r["text"]))[: 4 * texts_a_class]
+    named = labels.filter(usable & F.col("doc_id").isNotNull() & F.col(label_col).isin(0, 1)).select("doc_id", F.col(label_col).cast("int").alias("y"))
+    first = lambda y: named.filter(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(texts_a_class).distinct()
+    chosen = first(0).unionByName(first(1))
+    return one_text_each(docs.filter("text is not null").select("doc_id", "text").join(F.broadcast(chosen), "doc_id"))  # 2 * texts_a_class rows at most
 
 
 def crc_fold(id_col: str, folds: int) -> Column:
