@@ -1,16 +1,19 @@
 import numpy as np
 from pyspark.sql import functions as F
 
-from tilefathom.llm.kd_search import Tree, top_k
+from tilefathom.llm.kd_search import NONE, Tree, top_k
 from tilefathom.llm.queries import op8_kd_search
 
 
+TOP = 2**63 - 1
+
+
 def brute(rows, k, query):
     out = []
     usable = [(i, np.floor(np.array(v, float) * 64).astype(object)) for i, v in rows if i is not None and v is not None and len(v) and all(x is not None and np.isfinite(x) for x in v)]
     for q, v in usable:
         if query(q):
-            best = sorted((-int((v * w).sum()), i) for i, w in usable if i != q and len(w) == len(v))[:k]
+            best = sorted((-max(-TOP, min(TOP, int((v * w).sum()))), i) for i, w in usable if i != q and len(w) == len(v))[:k]
             out += [(q, r + 1, i, -s) for r, (s, i) in enumerate(best)]
     return sorted(out)
 
@@ -38,6 +41,35 @@ def test_tree_prunes_and_boxes_are_tight():
     for node in range(len(tree.left)):
         rows = tree.points[tree.begin[node] : tree.end[node]]
         assert (rows.min(axis=0) == tree.low[node]).all() and (rows.max(axis=0) == tree.high[node]).all()
-    q, ids, scores, scored = tree.search(np.array([-1]), np.array([[3.0, -1.0]]), 5, np.array([-np.inf]))
-    assert scored < 400
+    tree = Tree.read(tree.stored())
+    q, ids, scores, scored = tree.search(np.array([-1]), np.array([[3.0, -1.0]]), 5, np.array([NONE]))
+    assert scored[0] < 400
     assert sorted(scores, reverse=True) == sorted((points @ [3, -1]).tolist(), reverse=True)[:5]
+
+
+def test_scores_beyond_64_bits_and_repeated_ids(spark):
+    """Products past 2**63 end at the largest number; equal ids are queries of their own and never each other's candidates."""
+    rows = [(i, [float(np.float32(x)) for x in v]) for i, v in [(0, [3e9, 1.0]), (1, [2e9, 5e9]), (2, [-4e9, 1e9]), (10, [1e30, -1e30]), (11, [1e38, 3e38]), (20, [0.5, 2.0]), (20, [1.5, -2.0]), (20, [0.5, 2.0]), (30, [4e5, 3e7])]]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = top_k(frame, F.col("vec_id") % 10 == 0, 4, shard_rows=3, block_rows=2, leaf_rows=2)
+    assert sorted(tuple(r) for r in got.collect()) == brute(rows, 4, lambda q: q % 10 == 0)
+
+
+def test_clustered_shards_are_pruned(spark):
+    """Vectors in clusters: most shards and leaves are never scored, and the answers are those of brute force."""
+    rng = np.random.default_rng(9)
+    centres = rng.normal(size=(24, 16)) * 4
+    rows = [(i, [float(np.float32(x)) for x in centres[i % 24] + rng.normal(size=16) * 0.1]) for i in range(6000)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(4)
+    report = {}
+    got = sorted(tuple(r) for r in top_k(frame, F.col("vec_id") % 500 == 0, 5, shard_rows=250, leaf_rows=32, report=report).collect())
+    assert got == brute(rows, 5, lambda q: q % 500 == 0)
+    assert report["pairs"] == 12 * 6000 and report["scored"] <= 0.2 * report["pairs"] and report["shards"] >= 24
+
+
+def test_equal_vectors_fill_several_shards(spark):
+    frame = spark.createDataFrame([(i, [1.0, 2.0, 3.0]) for i in range(400)] + [(1000 + i, [float(i % 7), 1.0, 0.0]) for i in range(200)], "vec_id long, embedding array<float>")
+    report = {}
+    rows = [tuple(r) for r in frame.collect()]
+    assert sorted(tuple(r) for r in top_k(frame, F.col("vec_id") % 100 == 0, 3, shard_rows=20, report=report).collect()) == brute(rows, 3, lambda q: q % 100 == 0)
+    assert report["shards"] >= 10
