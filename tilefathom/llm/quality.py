@@ -1,13 +1,13 @@
 """Quality by naive Bayes support vectors.
 
-Features are indicators of n-grams in a text: runs of `gram_bytes` bytes, and words, each hashed to half of `features` slots, and runs of two and of three equal
-words. Each indicator is scaled by the log
+Features are indicators of n-grams in a text, hashed to `features` slots: runs of `gram_bytes` bytes, words, and word bigrams and trigrams. Each indicator is scaled by the log
 ratio of its smoothed shares in the two classes of the training texts; on the scaled indicators a linear model with hinge loss is fit by dual coordinate descent (one dual variable at a time, in
 random order, within [0, C]), and mixed with its mean size, which is naive Bayes. The margin becomes a probability by a logistic curve,
 fit on margins of texts that the model for the curve hasn't seen (two folds), the classes weighted as all usable labels have them.
 
 Training takes at most `texts_a_class` texts of each label (a documented bound). Scoring reads whole texts. Null and empty texts have no feature: their score is that of the
-bias alone. Without texts of both labels, all score 0.5. Repeated rows and extra columns change nothing.
+bias alone. Without texts of both labels, all score 0.5. An empty table gives no rows; rows with a null id are scored and never learned from; rows that repeat an id are scored each by its own text.
+Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,8 +27,8 @@ FEATURES = 1 << 16
 
 
 def feature_rows(words: K.Words, features: int, gram_bytes: int) -> tuple[np.ndarray, np.ndarray]:
-    """(text, feature) pairs of a slice, distinct and sorted by text."""
-    half, n = np.uint64(features // 2), len(words.first) - 1
+    """(text, feature) pairs of a slice, distinct and sorted by text: byte n-grams in the first half of the slots, words in the third quarter, word bigrams and trigrams in the last."""
+    half, quarter, n = np.uint64(features // 2), np.uint64(features // 4), len(words.first) - 1
     code = words.data.astype(np.uint64)
     m = len(code) - gram_bytes + 1
     keys = [np.zeros(0, np.int64)]
@@ -41,12 +41,12 @@ def feature_rows(words: K.Words, features: int, gram_bytes: int) -> tuple[np.nda
         inside = owner[:m] == owner[gram_bytes - 1 :]
         keys.append(owner[:m][inside] * features + (K.mix(gram[inside]) % half).astype(np.int64))
     word, owner = words.hashes(lower=True), words.owner
-    keys.append(owner * features + (word % (half - np.uint64(2)) + half).astype(np.int64))
-    for k in (2, 3):  # word n-grams enter by their pattern: is there one of k equal words
+    keys.append(owner * features + (word % quarter + half).astype(np.int64))
+    for k in (2, 3):
         if len(word) >= k:
             last = len(word) - k + 1
-            alike = np.logical_and.reduce([word[j : last + j] == word[:last] for j in range(1, k)]) & (owner[:last] == owner[k - 1 :])
-            keys.append(owner[:last][alike] * features + features + 1 - k)
+            inside = owner[:last] == owner[k - 1 :]
+            keys.append(owner[:last][inside] * features + (K.gram_hashes(word, k)[inside] % quarter + half + quarter).astype(np.int64))
     seen = np.zeros(n * features, bool)
     for x in keys:
         seen[x] = True
@@ -58,6 +58,7 @@ class SupportVectors:
     def __init__(self, features: int = FEATURES, gram_bytes: int = 3):
         self.features, self.gram_bytes = features, gram_bytes
         self.weights, self.bias, self.curve = np.zeros(features), 0.0, (1.0, 0.0)
+        self.dual, self.cost = np.zeros(0), 0.0  # a variable for each training text, in [0, cost]
 
     def fit(self, rows: list[np.ndarray], y: np.ndarray, cost: float = 1.0, epochs: int = 12, mix: float = 0.75, seed: int = 2) -> None:
         """rows: feature numbers of each text; y: labels 0 and 1."""
@@ -84,6 +85,7 @@ class SupportVectors:
                     change = max(change, abs(step))
             if change < 1e-6 * cost:
                 break
+        self.dual, self.cost = alpha, cost
         w = (1 - mix) * np.abs(w).mean() + mix * w  # between naive Bayes, where all weights are alike, and the support vectors
         self.weights, self.bias = w * ratio, b
 
@@ -95,7 +97,7 @@ class SupportVectors:
         return 1 / (1 + np.exp(-np.clip(a * margin + b, -30, 30)))
 
 
-def train(docs: DataFrame, labels: DataFrame, usable: Column, label_col: str = "quality", texts_a_class: int = 1500) -> SupportVectors | None:
+def train(docs: DataFrame, labels: DataFrame, usable: Column, label_col: str = "quality", texts_a_class: int = 2500) -> SupportVectors | None:
     """A model fit to a bounded sample of the usable labels(doc_id, quality), or None if a class has no text."""
     rows = labelled_texts(docs, labels, label_col, usable, texts_a_class)
     y = np.array([r["y"] for r in rows], int)
