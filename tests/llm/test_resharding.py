@@ -102,7 +102,8 @@ def test_edges_and_rewrite(spark, tmp_path):
     unique = docs.filter("doc_id is not null").dropDuplicates(["doc_id"]).drop("slot")
     plan = reshard(unique, F.when(F.col("doc_id") < 13, 0).when(F.col("doc_id") < 26, 1).otherwise(2), 4)
     done = {r.shard: r.affected for r in rewrite_affected(unique, plan, str(tmp_path / "out")).collect()}
-    assert done == {0: False, 1: True, 2: True, 3: True} or sum(done.values()) >= 2
+    touched = {r.old_shard for r in plan.collect() if r.moved} | {r.shard for r in plan.collect() if r.moved}
+    assert done == {s: s in touched for s in range(4)} and sum(done.values()) >= 2
     back = spark.read.parquet(str(tmp_path / "out"))
     assert {(r.doc_id, r.shard) for r in back.collect()} == {(r.doc_id, r.shard) for r in plan.collect() if done[r.shard]}
 
