@@ -16,9 +16,12 @@ from . import caches
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where that is unset, as in tests."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    return found or os.path.join(tempfile.gettempdir(), "tilefathom-shared")
+    """spark.checkpoint.dir of the session. Where that is unset, a temporary folder, but only if driver and executors are one machine; else an error."""
+    if found := spark.conf.get("spark.checkpoint.dir", None):
+        return found
+    if not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+    return os.path.join(tempfile.gettempdir(), "tilefathom-shared")
 
 
 def stash(df: DataFrame, name: str) -> DataFrame:
@@ -28,9 +31,14 @@ def stash(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def partitions_for(spark: SparkSession, rows: int = 0, rows_each: int = 1) -> int:
-    """The session's shuffle partitions, or more if the given number of rows needs more."""
-    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // rows_each))
+def partitions_for(spark: SparkSession, size: int = 0, size_each: int = 1) -> int:
+    """The session's shuffle partitions, or more if so much (rows, bytes) needs more."""
+    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // size_each))
+
+
+def text_bytes(docs: DataFrame) -> int:
+    """UTF-8 bytes of the texts of docs, by one pass over that column."""
+    return docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
 
 
 def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str | StructType, owner: str | None = None) -> DataFrame:
@@ -61,3 +69,28 @@ def maybe_among(df: DataFrame, ids: DataFrame, key: str = "doc_id", split: bool
     hit = F.expr("coalesce(shiftright(__bits, cast(__p & 63 as int)) & 1L, 0L) = 1")
     found = joined.filter(hit).select(*df.columns)
     return (found, joined.filter(~hit).select(*df.columns)) if split else found
+
+
+#: from so many rows of one key on, a lookup deals them over HOT_TASKS tasks
+HOT_ROWS = 1000
+HOT_TASKS = 64
+
+
+def spread_join(rows: DataFrame, per_key: DataFrame, keys: list[str], count: str, hot_rows: int = HOT_ROWS, most_rows: int | None = None) -> DataFrame:
+    """rows joined with per_key, which has one row for each key and, in `count`, how many rows have it; the column is dropped.
+
+    Keys of over hot_rows rows are told by a bit map of fixed size (a false hit costs a little and changes nothing); their rows are dealt over HOT_TASKS
+    tasks by a hash of the whole row, and their row of per_key is copied to each. So no task gets all rows of a key. most_rows: a known bound of the number of rows; up to hot_rows of them a plain join does the same.
+    """
+    if most_rows is not None and most_rows <= hot_rows:
+        return rows.join(per_key.drop(count), keys)
+    place = F.pmod(F.xxhash64(*keys), F.lit(FILTER_BITS))
+    hot = per_key.filter(F.col(count) > hot_rows).select(place.alias("__p"))
+    bits = F.broadcast(hot.groupBy(F.shiftright("__p", 6).alias("__slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(__p & 63 as int))")).alias("__bits")))
+
+    def marked(df: DataFrame) -> DataFrame:
+        return df.withColumn("__p", place).join(bits, F.shiftright("__p", 6) == F.col("__slot"), "left").withColumn("__hot", F.expr("coalesce(shiftright(__bits, cast(__p & 63 as int)) & 1L, 0L) = 1")).drop("__p", "__slot", "__bits")
+
+    dealt = marked(rows).withColumn("__salt", F.when(F.col("__hot"), F.pmod(F.xxhash64(*rows.columns), F.lit(HOT_TASKS)).cast("int")).otherwise(0)).drop("__hot")
+    copied = marked(per_key.drop(count)).withColumn("__salt", F.explode(F.when(F.col("__hot"), F.sequence(F.lit(0), F.lit(HOT_TASKS - 1))).otherwise(F.array(F.lit(0))))).drop("__hot")
+    return dealt.join(copied, [*keys, "__salt"]).drop("__salt")

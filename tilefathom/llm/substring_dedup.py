@@ -12,8 +12,11 @@ earlier (smaller doc_id, or earlier in the same document); every word that such
 3. Extend. For those runs the words on both sides of the anchor are compared, in every window that the anchor rules, and the
    earliest place of each window is kept. Windows that go are merged to maximal repeats over the length.
 
+A task holds the runs of one bucket at a time; their number grows with the text, so a bucket is about 16 MB of text's runs. Windows that very many places share are looked up by
+many tasks.
+
 Nulls: a null or short text has no windows. A row with a null doc_id takes no part and keeps its words. Rows that repeat
-an id are the same document; neither copy is earlier than the other. Extra columns are ignored by `repeats` and `removal`, and kept by `deduplicated`.
+an id are the same document; neither copy is earlier than the other. An empty table gives no rows. Extra columns are ignored by `repeats` and `removal`, and kept by `deduplicated`.
 """
 
 from __future__ import annotations
@@ -26,9 +29,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkernel as K
-from .frames import map_arrow, maybe_among, partitions_for, stash
+from .frames import map_arrow, maybe_among, partitions_for, spread_join, stash, text_bytes
 
 GRAM = 6
+#: bytes of text whose runs one task of the anchor join gets, in four buckets that it takes one after the other
+BYTES_A_TASK = 64 << 20
 _RUN = np.dtype([("anchor", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("start", "<i4"), ("n", "<i4")])
 _SPAN = np.dtype([("doc", "<i8"), ("start", "<i4"), ("n", "<i4")])
 
@@ -87,7 +92,7 @@ def _gone(runs: np.ndarray, length: int) -> np.ndarray:
 
 def _spans(docs: DataFrame, length: int, k: int) -> DataFrame:
     """(doc_id, start, n): spans of words to remove, not merged."""
-    parts = partitions_for(docs.sparkSession)
+    parts = partitions_for(docs.sparkSession, text_bytes(docs), BYTES_A_TASK)
     n_buckets = 4 * parts
     named = docs.filter("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
@@ -98,13 +103,9 @@ def _spans(docs: DataFrame, length: int, k: int) -> DataFrame:
         rows += _pack(1, spans["doc"] % n_buckets, spans, n_buckets)
         yield _packed(rows)
 
-    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        runs, spans = [np.zeros(0, _RUN)], [np.zeros(0, _SPAN)]
-        for batch in batches:
-            for kind, blob in zip(batch.column(0).to_pylist(), batch.column(2), strict=True):
-                (spans if kind else runs).append(np.frombuffer(blob.as_buffer(), _SPAN if kind else _RUN))
+    def settled(runs: list[np.ndarray], spans: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         kept, gone = _settle(np.concatenate(runs))
-        spans.append(_gone(gone, length))
+        spans = [*spans, _gone(gone, length)]
         if len(kept):
             new = np.append(True, kept["anchor"][1:] != kept["anchor"][:-1])
             several = np.diff(np.append(np.flatnonzero(new), len(kept)))[np.cumsum(new) - 1] > 1
@@ -115,8 +116,20 @@ def _spans(docs: DataFrame, length: int, k: int) -> DataFrame:
                 anchors = x["anchor"].view(np.int64) if kind == 2 else np.zeros(len(x), np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), kind, np.int32)), pa.array(np.ascontiguousarray(anchors)), *(pa.array(np.ascontiguousarray(x[c])) for c in ("doc", "start", "n"))], ["kind", "anchor", "doc_id", "start", "n"])
 
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        runs, spans, now = [np.zeros(0, _RUN)], [np.zeros(0, _SPAN)], None
+        for batch in batches:
+            for kind, bucket, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                if bucket != now:
+                    if now is not None:
+                        yield from settled(runs, spans)
+                    runs, spans, now = [np.zeros(0, _RUN)], [np.zeros(0, _SPAN)], bucket
+                (spans if kind else runs).append(np.frombuffer(blob.as_buffer(), _SPAN if kind else _RUN))
+        if now is not None:
+            yield from settled(runs, spans)
+
     packed = map_arrow(named, seeds, "kind int, bucket int, blob binary")
-    joined = stash(packed.repartition(parts, "bucket").mapInArrow(join, "kind int, anchor long, doc_id long, start int, n int"), "anchor-runs")
+    joined = stash(packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(join, "kind int, anchor long, doc_id long, start int, n int"), "anchor-runs")
     open_runs = joined.filter("kind = 2").groupBy("doc_id").agg(F.collect_list(F.struct("anchor", "start", "n")).alias("runs"))
 
     def extend(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -135,8 +148,8 @@ def _spans(docs: DataFrame, length: int, k: int) -> DataFrame:
 
     near = maybe_among(named, open_runs.select("doc_id")).join(open_runs, "doc_id").select("doc_id", "text", "runs")
     windows = stash(map_arrow(near, extend, "anchor long, whole long, doc_id long, start int"), "anchor-windows")
-    first = windows.groupBy("anchor", "whole").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.max(F.struct("doc_id", "start")).alias("last")).filter("first != last")
-    later = windows.join(first, ["anchor", "whole"]).filter((F.col("doc_id") != F.col("first.doc_id")) | (F.col("start") != F.col("first.start")))
+    first = windows.groupBy("anchor", "whole").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.max(F.struct("doc_id", "start")).alias("last"), F.count("*").alias("rows")).filter("first != last").drop("last")
+    later = spread_join(windows, first, ["anchor", "whole"], "rows").filter((F.col("doc_id") != F.col("first.doc_id")) | (F.col("start") != F.col("first.start")))
     return joined.filter("kind = 1").select("doc_id", "start", "n").union(later.select("doc_id", "start", F.lit(length).alias("n")))
 
 
