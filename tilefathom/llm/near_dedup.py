@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .components import components
-from .frames import map_arrow, maybe_among, partitions_for, stash
+from .frames import map_arrow, maybe_among, partitions_for, spread_join, stash
 
 TOKENS = 64
 _HASH_BITS = 52
@@ -160,7 +160,7 @@ def _paths(reps: DataFrame, trees: int, tokens: int, node_rows: int, depth: int)
         # equal nodes of several trees are compared once; those that branch again do so in each tree
         again = F.lit(d < depth) & (F.col("n") > node_rows)
         sized = sized.groupBy("n", "who", F.when(again, F.col("node")).alias("own")).agg(F.min("node").alias("node"))
-        level = stash(level.join(sized.select("node", "n"), "node"), f"nodes-{d}")
+        level = stash(spread_join(level, sized.select("node", "n", F.col("n").alias("rows")), ["node"], "rows"), f"nodes-{d}")
         found = level.filter(F.col("n") <= node_rows).select("node", "doc_id")
         small = found if small is None else small.unionByName(found)
         level = level.filter(F.col("n") > node_rows)
@@ -198,8 +198,8 @@ def _links(docs: DataFrame, clusters: DataFrame, percent: int, k: int, cluster_r
     """(a, b): confirmed links that connect all similar members of each cluster(node, root)."""
     parts = partitions_for(docs.sparkSession)
     members = clusters.select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
-    sizes = members.groupBy("cluster").agg(F.count("*").alias("m"))
-    members = members.join(sizes, "cluster")
+    sizes = members.groupBy("cluster").agg(F.count("*").alias("m"), F.count("*").alias("n"))
+    members = spread_join(members, sizes, ["cluster"], "n")
     near = maybe_among(docs, members.select("doc_id")).join(members, "doc_id").select("doc_id", "text", "cluster", "m")
 
     def sets(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -232,20 +232,25 @@ def _links(docs: DataFrame, clusters: DataFrame, percent: int, k: int, cluster_r
             x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
             common = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
             linked[i] = 100 * common >= percent * (len(x) + len(y) - common)
-        yield pa.RecordBatch.from_arrays([part.column("cluster"), part.column("doc_id"), pa.array(linked)], ["cluster", "doc_id", "linked"])
+        yield pa.RecordBatch.from_arrays([part.column("cluster"), part.column("doc_id"), pa.array(linked), part.column("m"), part.column("salt")], ["cluster", "doc_id", "linked", "m", "salt"])
 
-    leaders = large.filter("cluster = doc_id").select("cluster", F.col("shingles").alias("leader"))
-    first = stash(map_arrow(large.join(leaders, "cluster").select("cluster", "doc_id", "shingles", "leader"), against_first, "cluster long, doc_id long, linked boolean"), "leader-links")
-    links = links.unionByName(first.filter("linked and doc_id != cluster").select(F.col("doc_id").alias("a"), F.col("cluster").alias("b")))
+    # members of a cluster are dealt over tasks of about cluster_rows / 2 of them; what they look up is copied to each
     half = max(1, cluster_rows // 2)
+    tasks = F.ceil(F.col("m") / half).cast("int")
+    large = large.withColumn("salt", F.pmod(F.xxhash64("doc_id", F.lit(3)), tasks).cast("int"))
+    to_all = lambda df: df.withColumn("salt", F.explode(F.sequence(F.lit(0), tasks - 1))).drop("m")
+    leaders = to_all(large.filter("cluster = doc_id").select("cluster", "m", F.col("shingles").alias("leader")))
+    first = map_arrow(large.join(leaders, ["cluster", "salt"]).select("cluster", "doc_id", "shingles", "leader", "m", "salt"), against_first, "cluster long, doc_id long, linked boolean, m long, salt int")
+    first = stash(first, "leader-links")
+    links = links.unionByName(first.filter("linked and doc_id != cluster").select(F.col("doc_id").alias("a"), F.col("cluster").alias("b")))
     outside = first.filter("not linked").select("cluster", "doc_id")
-    counts = outside.groupBy("cluster").agg(F.ceil(F.count("*") / half).cast("int").alias("out_blocks"))
-    all_rows = large.join(counts, "cluster").withColumn("in_blocks", F.ceil(F.col("m") / half).cast("int"))
+    counts = to_all(first.filter("not linked").groupBy("cluster").agg(F.ceil(F.count("*") / half).cast("int").alias("out_blocks"), F.max("m").alias("m")))
+    all_rows = large.join(counts, ["cluster", "salt"]).withColumn("in_blocks", tasks).drop("salt")
     block = lambda n, seed: F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.col(n)).cast("int")
     outer = all_rows.join(outside, ["cluster", "doc_id"]).withColumns({"o": block("out_blocks", 1), "i": F.explode(F.sequence(F.lit(0), F.col("in_blocks") - 1)), "outside": F.lit(True)})
     inner = all_rows.withColumns({"i": block("in_blocks", 2), "o": F.explode(F.sequence(F.lit(0), F.col("out_blocks") - 1)), "outside": F.lit(False)})
     wanted = ["cluster", "o", "i", "outside", "doc_id", "shingles"]
-    blocks = outer.select(*wanted).unionByName(inner.select(*wanted)).join(first, ["cluster", "doc_id"]).select(*wanted, "linked")
+    blocks = outer.select(*wanted).unionByName(inner.select(*wanted)).join(first.select("cluster", "doc_id", "linked"), ["cluster", "doc_id"]).select(*wanted, "linked")
 
     def blockwise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in _grouped(batches, 3):
@@ -290,7 +295,7 @@ def near_duplicates(
             yield pa.RecordBatch.from_arrays(list(map(pa.array, np.concatenate(rows, axis=1))), ["a", "b"])
 
     compared = small.join(reps, "doc_id").select("node", "doc_id", "n_shingles", "signature").repartition(parts, "node").sortWithinPartitions("node", "doc_id").mapInArrow(tie, "a long, b long")
-    tied_whole = large.join(large.groupBy("node").agg(F.min("doc_id").alias("b")), "node").select(F.col("doc_id").alias("a"), "b")
+    tied_whole = spread_join(large, large.groupBy("node").agg(F.min("doc_id").alias("b"), F.count("*").alias("n")), ["node"], "n").select(F.col("doc_id").alias("a"), "b")
     clusters = components(compared.unionByName(tied_whole))
     links = _links(docs, clusters, percent, shingle, cluster_rows)
     groups = components(links).withColumnRenamed("node", "rep")
