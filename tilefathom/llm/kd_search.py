@@ -225,7 +225,7 @@ def _dealt(points: DataFrame, cells: dict[int, Cells]) -> DataFrame:
 
 
 def top_k(
-    vectors: DataFrame, is_query: Column, k: int = 20, shard_rows: int = 8192, block_rows: int = 1024, leaf_rows: int = 128, scale: float = 64.0, id_col: str = "vec_id", vector_col: str = "embedding", most_shards: int = 1024,
+    vectors: DataFrame, is_query: Column, k: int = 20, shard_rows: int = 8192, block_rows: int = 1024, leaf_rows: int = 256, scale: float = 64.0, id_col: str = "vec_id", vector_col: str = "embedding", most_shards: int = 1024,
     sample_rows: int = 20_000, report: dict | None = None,
 ) -> DataFrame:
     """(query_id, rank, vec_id, score) of the k best rows for each row of vectors for which is_query (a condition on vec_id) holds.
