@@ -14,7 +14,7 @@ from ..sources.points import PointSet
 from ..sources.tiles import TileTree
 from .counting import counts_at_most, snap
 from .exact import Answer, select_ranks, with_ranks
-from .prune import quantile
+from .prune import FINISH_SCAN, quantile
 from .secant import Search, below
 
 
@@ -65,7 +65,7 @@ def secant_batch(tt: TileTree, score: Score, phis: list[Phi], accelerate: str =
     return [Answer(ppm(p), k, tt.n, settled[k]) for p, k in ks.items()]
 
 
-def prune_batch(tt: TileTree, score: Score, phis: list[Phi], share: float = 0.5, cells: int = 64, finish_rows: int = 20_000) -> list[Answer]:
+def prune_batch(tt: TileTree, score: Score, phis: list[Phi], share: float = 0.5, cells: int = 64, finish_rows: int = FINISH_SCAN) -> list[Answer]:
     """Waves for all fractions on one table of entries. An entry above one window is merely kept for the next fraction, and no tile is opened twice."""
     from .prune import MOST_CELLS, _open, _select_in
 

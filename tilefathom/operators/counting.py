@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.scores import Score
@@ -28,13 +29,16 @@ def counts_at_most(tt: TileTree, score: Score, lams: list[float]) -> list[int]:
     union = np.unique(np.concatenate([t for _, t in found]))
     if not len(union):
         return [below for below, _ in found]
-    # a tile that doesn't straddle a value is in `below` for it or has no point under it; so each value counts its own tiles only
-    f_lo, f_hi = score.intervals(tt.levels[0].lo[union], tt.levels[0].hi[union])
-    scan = tt.scan_scored(union, score, high=max(lams))
-    inner = scan.groupBy("tile_id").agg(*[F.count_if(F.col("score") <= lam).alias(f"n{i}") for i, lam in enumerate(lams)])
-    known = tt.spark.createDataFrame([(int(t), float(a), float(b)) for t, a, b in zip(tt.ids[union], f_lo, f_hi, strict=True)], "tile_id long, f_lo double, f_hi double")
-    row = inner.join(F.broadcast(known), "tile_id").agg(*[F.coalesce(F.sum(F.when((F.col("f_lo") <= lam) & (F.col("f_hi") > lam), F.col(f"n{i}"))), F.lit(0)).alias(f"n{i}") for i, lam in enumerate(lams)]).first()
-    return [below + row[f"n{i}"] for i, (below, _) in enumerate(found)]
+    return counted_in(tt, score, tt.scan_scored(union, score, high=max(lams)), union, lams)
+
+
+def counted_in(tt: TileTree, score: Score, scan: DataFrame, tiles: np.ndarray, lams: list[float]) -> list[int]:
+    """Counts for several values from a scan of some tiles, which hold all that straddle any of them; tiles outside count whole where they lie below. One aggregation without a shuffle of rows."""
+    f_lo, f_hi = score.intervals(tt.levels[0].lo, tt.levels[0].hi)
+    outside = np.ones(len(f_hi), bool)
+    outside[tiles] = False
+    row = scan.agg(*[F.count_if(F.col("score") <= lam).alias(f"n{i}") for i, lam in enumerate(lams)]).first()
+    return [int(tt.levels[0].cnt[outside & (f_hi <= lam)].sum()) + row[f"n{i}"] for i, lam in enumerate(lams)]
 
 
 def count_at_most(tt: TileTree, score: Score, lam: float) -> int:

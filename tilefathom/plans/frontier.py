@@ -159,7 +159,8 @@ def running_total(df: DataFrame, order: list[str], value: str, out: str) -> Data
     spark = df.sparkSession
     path = work_path(spark, "running")
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    df.repartitionByRange(n, *order).sortWithinPartitions(*order).withColumn("__at", F.monotonically_increasing_id()).withColumn("__part", F.shiftright("__at", 33)).write.parquet(path)
+    order = [*order, "__tie"]  # equal entries are spread, too
+    df.withColumn("__tie", F.monotonically_increasing_id()).repartitionByRange(n, *order).sortWithinPartitions(*order).drop("__tie").withColumn("__at", F.monotonically_increasing_id()).withColumn("__part", F.shiftright("__at", 33)).write.parquet(path)
     rows = spark.read.parquet(path)
     sums = rows.groupBy("__part").agg(F.sum(value).alias("__sum"))  # a row for each partition
     before = sums.withColumn("__before", F.coalesce(F.sum("__sum").over(W.partitionBy(F.lit(0)).orderBy("__part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))).drop("__sum")
