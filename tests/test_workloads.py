@@ -1,28 +1,53 @@
-"""The registered experiments take the source's number of query points and whole tables."""
+"""The registered experiments take the source's number of query points, its page size, and whole tables."""
 
+import numpy as np
 import pytest
 
 from tilefathom import workloads
+from tilefathom.sources import datasets as D
+from tilefathom.sources.tiles import page_capacity
 
 
 @pytest.fixture
 def runs(monkeypatch):
-    """(points of the tree, scores) of each call of mean_costs."""
+    """(points of the tree, largest leaf, runs) of each table of runs."""
     seen = []
-    monkeypatch.setattr(workloads, "mean_costs", lambda tt, pages, scores, *a: seen.append((tt.n, scores)) or (0.0,) * 5)
+
+    def note(tt, own):
+        seen.append((tt.n, int(tt.levels[0].cnt.max()), own))
+        return tt.spark.createDataFrame([], workloads.RUN)
+
+    monkeypatch.setattr(workloads, "measured", note)
     return seen
 
 
-def test_hundred_query_points(spark, sf, runs):
-    workloads.WORKLOADS["w01_cost_by_phi"](spark, sf)
-    workloads.WORKLOADS["w06_cost_by_sites"](spark, sf)
-    assert runs and all(len(scores) == 100 for _, scores in runs)
+def test_hundred_query_points_of_the_same_set(spark, sf, runs):
+    workloads.runs_by_phi(spark, sf)
+    workloads.runs_by_sites(spark, sf)
+    assert all(len(own) % 100 == 0 and {r.query for r in own} == set(range(100)) for _, _, own in runs)
+    points = {tuple(r) for r in D.point_set(spark, sf, "orders2").df.select("c0", "c1").collect()}
+    assert all(r.score.sites[0] in points for r in runs[0][2])
+    assert all(most <= 2 * page_capacity(2)[0] for _, most, _ in runs)
 
 
-def test_dimensions_over_the_whole_table(spark, sf, runs):
-    rows = spark.read.parquet(f"{sf}/lineitem.parquet").count()
-    workloads.WORKLOADS["w03_cost_by_d"](spark, sf)
-    assert len(runs) == 12 and {n for n, _ in runs} == {rows}
+def test_sizes_and_dimensions(spark, sf, runs):
+    unit = min(spark.read.parquet(f"{sf}/lineitem.parquet").count(), 600_000) // 12
+    workloads.runs_by_n(spark, sf, 3)
+    assert [n for n, _, _ in runs] == [m * unit for m in (1, 2, 4, 8, 12)]
     del runs[:]
-    workloads.cost_by_d(spark, sf, 5, 1 / 3)
-    assert all(n < rows / 2 and len(scores) == 5 for n, scores in runs)
+    workloads.runs_by_d(spark, sf, 3)
+    assert [(n, len(own[0].score.sites[0])) for n, _, own in runs] == [(4 * unit, d) for d in (2, 3, 4)]
+
+
+def test_uniform_sets_are_uniform(spark, sf):
+    x = D.uniform_set(spark, sf, 20_000, 3).df.select("c0", "c1", "c2").toPandas().to_numpy()
+    assert (0 <= x).all() and (x < 1).all() and len(np.unique(x[:, 0])) > 19_990
+    assert np.abs(np.corrcoef(x.T) - np.eye(3)).max() < 0.03
+    assert np.abs(np.histogram(x[:, 1], 20, (0, 1))[0] - 1000).max() < 150
+
+
+def test_accesses_fall_with_the_tolerance(spark, sf):
+    costs = {(r.method, r.eps): r.nodes for r in workloads.cost_by_eps(spark, sf, 10).collect()}
+    for method in ("sweep", "secant", "prune"):
+        own = [costs[method, e] for e in (0.0001, 0.001, 0.01, 0.1)]
+        assert own == sorted(own, reverse=True) and own[-1] < own[0]

@@ -14,15 +14,18 @@ from .functions.ranks import Phi, RankWindow, ppm, target_rank
 from .functions.scores import Score, product_score
 from .operators import batch, sketch
 from .operators import histogram as H
-from .operators.counting import counts_at_most, rank_of
+from .operators.asof import as_of
+from .operators.counting import counts_at_most, rank_of, snap
 from .operators.exact import Answer, answers, brute_force, rank_interval, select_quantiles, select_ranks, with_ranks
-from .operators.metered import Walk
-from .operators.prune import quantile, surviving_tiles
+from .operators.metered import Walk, rank_error
+from .operators.prune import WaveReport, quantile, rank_prune, surviving_tiles
+from .operators.secant import probes, rank_secant
 from .plans import frontier as FR
+from .plans.meter import CostReport
 from .sources import datasets as D
 from .sources.points import PointSet
 from .sources.tables import read_text, stream_files, table, work_path, write_text
-from .sources.tiles import check_bounds, check_tree, grid_levels
+from .sources.tiles import bound_slack, build_tiles, check_bounds, check_tree, grid_levels
 from .streaming import histograms as S
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -30,6 +33,8 @@ QUERIES: dict[str, Query] = {}
 ORACLE: dict[str, str] = {}
 
 SITES = [(0.25, 0.25), (0.75, 0.25), (0.25, 0.75), (0.75, 0.75)]
+#: more sites than are unrolled to single terms
+MANY_SITES = [(i * 37 % 100 / 100, i * 61 % 100 / 100) for i in range(100)]
 PHIS: list[Phi] = ["0.01", "0.25", "0.5", "0.9", "1"]
 METHODS = ("sweep", "secant", "prune", "prune_low", "window", "select", "brute")
 
@@ -65,6 +70,7 @@ SCORES: dict[str, tuple[Callable[[], Score], str]] = {
     "sqdist": (lambda: Score.distance((0.5, 0.5), "sq"), "(c0 - 0.5) * (c0 - 0.5) + (c1 - 0.5) * (c1 - 0.5)"),
     "weighted": (lambda: Score.distance((0.5, 0.5), "wl2", weights=(2.0, 0.5)), "sqrt(2.0::DOUBLE * ((c0 - 0.5) * (c0 - 0.5)) + 0.5::DOUBLE * ((c1 - 0.5) * (c1 - 0.5)))"),
     "custom": (product_score, "c0 * c1"),
+    "sites100": (lambda: Score.nearest_site(MANY_SITES), _sites_sql("least", MANY_SITES)),
     "axis": (lambda: Score.linear((1, 0)), "1.0::DOUBLE * c0 + 0.0::DOUBLE * c1"),
 }
 
@@ -113,6 +119,14 @@ for _m in ("window", "prune", "brute"):
     _quantiles(f"{_m}__furthest4", "furthest4", _m, ["lineitem2"], ["0.5"])
 for _s in ("l1", "linf", "sqdist", "weighted", "custom"):
     _quantiles(f"prune__{_s}", _s, "prune", ["orders2"], ["0.25", "0.5"])
+for _m in ("sweep", "secant", "prune_low"):
+    _quantiles(f"{_m}__furthest4", "furthest4", _m, ["orders2"], ["0.5"])
+    _quantiles(f"{_m}__linear_pos", "linear_pos", _m, ["orders2"], ["0.5"])
+    _quantiles(f"{_m}__sum", "sum4", _m, ["lineitem4"], ["0.5"])
+    for _s in ("l1", "weighted", "custom"):
+        _quantiles(f"{_m}__{_s}", _s, _m, ["orders2"], ["0.25"])
+for _m in ("window", "prune"):
+    _quantiles(f"{_m}__sites100", "sites100", _m, ["orders2"], ["0.5"])
 _quantiles("auto__dist", "dist", "auto", ["orders2"], ["0.5"])
 _quantiles("prune__customer_signs", "linear_neg", "prune", ["customer2"], ["0.25", "0.5"])
 _quantiles("phi_zero", "dist", "window", ["supplier2"], [0])
@@ -248,11 +262,41 @@ def _(spark, sf_dir):
     return H.histogram_quantiles(_intervals(spark, sf_dir), ["0.25", "0.5", "0.9"], D.point_set(spark, sf_dir, "orders2").n)
 
 
-@query("histogram_equidepth_error")
+def _interval_sql(cells: str, axes: int = 2) -> str:
+    """(cell, f_lo, f_hi, cnt) under the distance from the centre, for a SQL table of boxes."""
+    norm = lambda t: "sqrt(" + " + ".join(f"{t.format(i=i)} * {t.format(i=i)}" for i in range(axes)) + ")"
+    return f"SELECT cell, {norm(_NEAR)} AS f_lo, {norm(_FAR)} AS f_hi, cnt FROM ({cells}) AS g"
+
+
+def _histogram_quantile_sql(cells: str, ppms: list[int], extra: str = "") -> str:
+    ks = f"(VALUES {', '.join(f'({p})' for p in ppms)}) AS w(phi_ppm)"
+    edges = f"WITH e AS ({_interval_sql(cells)}), v AS (SELECT f_lo AS edge FROM e UNION SELECT f_hi FROM e), r AS (SELECT v.edge, coalesce((SELECT sum(cnt) FROM e WHERE e.f_hi <= v.edge), 0)::BIGINT AS lo_rank, coalesce((SELECT sum(cnt) FROM e WHERE e.f_lo <= v.edge), 0)::BIGINT AS hi_rank FROM v)"
+    return f"({edges}, s AS (SELECT w.phi_ppm::BIGINT AS phi_ppm, edge, greatest({_KSQL} - lo_rank, hi_rank - {_KSQL}) AS err FROM r, {ks}), t AS (SELECT *, row_number() OVER (PARTITION BY phi_ppm ORDER BY err, edge) AS rn FROM s) SELECT phi_ppm, edge AS value, err / (SELECT sum(cnt) FROM e)::DOUBLE AS eps{extra} FROM t WHERE rn = 1)"
+
+
+def _grid_sql(set_name: str, g: int) -> str:
+    cell = f"floor(least(c0 * {g}, {g - 1}.0)) * {g} + floor(least(c1 * {g}, {g - 1}.0))"
+    return f"SELECT ({cell})::BIGINT AS cell, count(*)::BIGINT AS cnt, min(c0) AS lo0, max(c0) AS hi0, min(c1) AS lo1, max(c1) AS hi1 FROM ({D.normalised_sql(set_name)}) AS p GROUP BY 1"
+
+
+_EQUIDEPTH = f"SELECT slab * 20 + (rk - 1) * 20 // m AS cell, count(*)::BIGINT AS cnt, min(c0) AS lo0, max(c0) AS hi0, min(c1) AS lo1, max(c1) AS hi1 FROM (SELECT *, row_number() OVER (PARTITION BY slab ORDER BY c1, key) AS rk, count(*) OVER (PARTITION BY slab) AS m FROM (SELECT *, (row_number() OVER (ORDER BY c0, key) - 1) * 20 // count(*) OVER () AS slab FROM ({D.normalised_sql('events2')}) AS p) AS x) AS y GROUP BY 1"
+_ALL_PPM = [ppm(p) for p in PHIS]
+
+
+@query("histogram_equidepth_error", _histogram_quantile_sql(_EQUIDEPTH, _ALL_PPM))
 def _(spark, sf_dir):
     ps = D.point_set(spark, sf_dir, "events2")
-    found = H.histogram_quantiles(H.score_intervals(H.build_histogram(ps, 400, "equidepth"), SCORES["dist"][0](), 2), PHIS, ps.n)
-    return found
+    return H.histogram_quantiles(H.score_intervals(H.equidepth_cells(ps, 20), SCORES["dist"][0](), 2), PHIS, ps.n)
+
+
+@query("histogram_sampled_cuts", ranked_sql("events2", SCORES["dist"][1], [500_000]).replace("r.value AS value", "r.value AS value, true AS within"))
+def _(spark, sf_dir):
+    """Cells between approximate quantiles: the exact answer, and whether the histogram's answer keeps the tolerance it reports."""
+    ps, score = D.point_set(spark, sf_dir, "events2"), SCORES["dist"][0]()
+    found = H.histogram_quantiles(H.score_intervals(H.build_histogram(ps, 400, "equidepth"), score, 2), ["0.5"], ps.n).first()
+    low, high = rank_interval(ps.df.select(score.column(ps.dims).alias("score")), found["value"])
+    k = target_rank("0.5", ps.n)
+    return answers(spark, select_quantiles(ps, score, ["0.5"]), set_name="events2").withColumn("within", F.lit(max(low - 1 - k, k - high, 0) <= found["eps"] * ps.n))
 
 
 # -- batches, summaries, groups
@@ -279,9 +323,9 @@ def _(spark, sf_dir):
     return batch.score_histogram(D.tile_tree(spark, sf_dir, "events2"), SCORES["dist"][0](), 10)
 
 
-@query("selectivity")
+@query("selectivity", f"WITH r AS ({_DECILES}), s AS (SELECT value AS lo, lead(value) OVER (ORDER BY phi_ppm) AS hi, lead(k) OVER (ORDER BY phi_ppm) - CASE WHEN phi_ppm = 0 THEN 0 ELSE k END AS cnt FROM r), t AS (SELECT * FROM s WHERE hi IS NOT NULL) SELECT l.x::DOUBLE AS lambda, sum(CASE WHEN l.x >= hi THEN cnt WHEN l.x < lo THEN 0.0::DOUBLE ELSE cnt * (l.x - lo) / (hi - lo) END) / sum(cnt) AS share FROM t, (VALUES (0.2::DOUBLE), (0.4), (0.6)) AS l(x) GROUP BY 1".replace("sum(CASE", "round(sum(CASE").replace("/ sum(cnt)", "/ sum(cnt), 9)"))
 def _(spark, sf_dir):
-    return batch.selectivity(batch.score_histogram(D.tile_tree(spark, sf_dir, "events2"), SCORES["dist"][0](), 10), [0.2, 0.4, 0.6])
+    return batch.selectivity(batch.score_histogram(D.tile_tree(spark, sf_dir, "events2"), SCORES["dist"][0](), 10), [0.2, 0.4, 0.6]).select("lambda", F.round("share", 9).alias("share"))
 
 
 def _grouped_sql(by: str, source: str, join: str = "") -> str:
@@ -319,15 +363,21 @@ def _(spark, sf_dir):
 # -- tolerance, progress, no counts, sketches
 
 _EPS = ("0.0001", "0.001", "0.01", "0.1")
+_LOOSE = "WITH r AS (" + ranked_sql("lineitem2t", SCORES["dist"][1], [500_000]) + ") "
 
 
 def _eps_valid(method: str) -> None:
-    @query(f"eps_valid__{method}", " UNION ALL ".join(f"SELECT '{e}' AS eps, true AS valid" for e in _EPS))
+    @query(f"eps_valid__{method}", _LOOSE + f"SELECT e.eps, r.k, r.n, r.value AS exact, greatest(1, ceil((0.5::DECIMAL(18,6) - e.eps::DECIMAL(18,6)) * r.n))::BIGINT AS lowest, least(r.n, floor((0.5::DECIMAL(18,6) + e.eps::DECIMAL(18,6)) * r.n))::BIGINT AS highest, true AS inside FROM r, (VALUES {', '.join(f'({e!r})' for e in _EPS)}) AS e(eps)")
     def _(spark, sf_dir):
-        tt, score = D.tile_tree(spark, sf_dir, "lineitem2t"), SCORES["dist"][0]()
-        scored = D.point_set(spark, sf_dir, "lineitem2t").df.select(score.column(["c0", "c1"]).alias("score"))
-        rows = [(e, RankWindow.of("0.5", e, tt.n).holds(*rank_interval(scored, quantile(tt, score, "0.5", method, eps=e).value))) for e in _EPS]
-        return spark.createDataFrame(rows, "eps string, valid boolean")
+        """The ranks allowed by each tolerance, the exact answer, and whether the loose answer's ranks (counted over all points) meet them."""
+        ps, tt, score = D.point_set(spark, sf_dir, "lineitem2t"), D.tile_tree(spark, sf_dir, "lineitem2t"), SCORES["dist"][0]()
+        scored = ps.df.select(score.column(ps.dims).alias("score"))
+        (exact,) = select_quantiles(ps, score, ["0.5"])
+        rows = []
+        for e in _EPS:
+            window, options = RankWindow.of("0.5", e, tt.n), {"finish_rows": 1000} if method == "prune" else {}
+            rows.append((e, exact.k, tt.n, exact.value, window.low, window.high, window.holds(*rank_interval(scored, quantile(tt, score, "0.5", method, eps=e, **options).value))))
+        return spark.createDataFrame(rows, "eps string, k long, n long, exact double, lowest long, highest long, inside boolean")
 
 
 for _m in ("sweep", "secant", "prune"):
@@ -335,36 +385,78 @@ for _m in ("sweep", "secant", "prune"):
 
 
 def _progressive(method: str) -> None:
-    @query(f"progressive__{method}")
+    @query(f"progressive__{method}", ranked_sql("orders2", SCORES["dist"][1], [500_000]).replace("r.value AS value", "r.value AS value, 0::BIGINT AS false_claims"))
     def _(spark, sf_dir):
+        """The answer at the end of a progressive run, and how many of its steps claim a tolerance that their value does not keep."""
         tt = D.tile_tree(spark, sf_dir, "orders2")
-        _, report = getattr(Walk(tt, tt.pages(), SCORES["dist"][0]()), method)(["0.5"], progressive=True)
-        return spark.createDataFrame([(i, *p) for i, p in enumerate(report.progress)], "step int, nodes long, eps double, value double")
+        walk = Walk(tt, tt.pages(), SCORES["dist"][0]())
+        (value,), report = getattr(walk, method)(["0.5"], progressive=True)
+        false = 0 if method == "sweep" else sum(rank_error(walk, "0.5", walk.largest_at_most(v, CostReport())) > e + 1e-9 for _, e, v in report.progress)
+        return answers(spark, [Answer(500_000, target_rank("0.5", tt.n), tt.n, value)], set_name="orders2").withColumn("false_claims", F.lit(false).cast("long"))
 
 
 for _m in ("sweep", "secant", "prune"):
     _progressive(_m)
 
 
+def _wave_progress(method: str) -> None:
+    @query(f"wave_progress__{method}", ranked_sql("lineitem2t", SCORES["dist"][1], [500_000]).replace("r.value AS value", "r.value AS value, true AS shrinks"))
+    def _(spark, sf_dir):
+        """The distributed forms: the answer, and whether the tolerance reached after each wave or round only falls in the end."""
+        tt, score = D.tile_tree(spark, sf_dir, "lineitem2t"), SCORES["dist"][0]()
+        if method == "prune":
+            report = WaveReport()
+            found = rank_prune(tt, score, "0.5", finish_rows=1000, report=report)
+            reached = [e for _, _, e, _ in report.progress]
+        else:
+            steps: list = []
+            found = rank_secant(tt, score, "0.5", finish_rows=1000, progress=steps)
+            reached = [e for _, e, _, _ in steps]
+        return answers(spark, [found], set_name="lineitem2t").withColumn("shrinks", F.lit(not reached or reached[-1] <= reached[0]))
+
+
+for _m in ("secant", "prune"):
+    _wave_progress(_m)
+
+
 def _sketches(kind: str) -> None:
-    query(f"sketch__{kind}")(lambda spark, sf_dir: sketch.sketch_quantile(D.point_set(spark, sf_dir, "lineitem2t"), SCORES["dist"][0](), PHIS, kind))
+    @query(f"sketch__{kind}", _sketch_sql(kind))
+    def _(spark, sf_dir):
+        ps, score = D.point_set(spark, sf_dir, "lineitem2t"), SCORES["dist"][0]()
+        found = sketch.sketch_quantile(ps, score, PHIS, kind)
+        if kind == "percentile":
+            return found.select("phi_ppm", F.round("value", 9).alias("value"))
+        # a sketch's value is its own affair: the exact answer, and whether the sketch is within a fiftieth of the ranks
+        scored = ps.df.select(score.column(ps.dims).alias("score"))
+        exact = {a.phi_ppm: a for a in select_quantiles(ps, score, PHIS)}
+        rows = []
+        for r in found.collect():
+            a, (low, high) = exact[r["phi_ppm"]], rank_interval(scored, r["value"])
+            rows.append((r["phi_ppm"], a.k, a.n, a.value, 50 * max(0, low - a.k, a.k - high) <= a.n))
+        return spark.createDataFrame(rows, "phi_ppm long, k long, n long, exact double, within boolean")
+
+
+def _sketch_sql(kind: str) -> str:
+    if kind == "percentile":
+        return " UNION ALL ".join(f"SELECT {p}::BIGINT AS phi_ppm, round(quantile_cont({SCORES['dist'][1]}, {p / 1e6}), 9) AS value FROM ({D.normalised_sql('lineitem2t')}) AS p" for p in _ALL_PPM)
+    return f"WITH r AS ({ranked_sql('lineitem2t', SCORES['dist'][1], _ALL_PPM)}) SELECT phi_ppm, k, n, value AS exact, true AS within FROM r"
 
 
 for _k in sketch.KINDS:
     _sketches(_k)
 
 
-@query("sketch_rank_error")
+@query("sketch_rank_error", " UNION ALL ".join(f"SELECT '{kind}' AS kind, phi_ppm, k, n, true AS bounded FROM (" + ranked_sql("lineitem2t", SCORES["dist"][1], [250_000, 500_000]) + ") AS r" for kind in ("percentile_approx", "kll")))
 def _(spark, sf_dir):
-    """Rank error of the built-in sketches against the exact answer."""
+    """Is the rank error of the built-in sketches against the exact answer below a hundredth?"""
     ps, score = D.point_set(spark, sf_dir, "lineitem2t"), SCORES["dist"][0]()
     scored = ps.df.select(score.column(ps.dims).alias("score"))
     rows = []
     for kind in ("percentile_approx", "kll"):
         for r in sketch.sketch_quantile(ps, score, ["0.25", "0.5"], kind).collect():
             k, (a, b) = target_rank(r["phi_ppm"] / 1e6, ps.n), rank_interval(scored, r["value"])
-            rows.append((kind, r["phi_ppm"], max(0, a - k, k - b) / ps.n))
-    return spark.createDataFrame(rows, "kind string, phi_ppm long, rank_error double")
+            rows.append((kind, r["phi_ppm"], k, ps.n, 100 * max(0, a - k, k - b) <= ps.n))
+    return spark.createDataFrame(rows, "kind string, phi_ppm long, k long, n long, bounded boolean")
 
 
 # -- more sets and sources of points
@@ -420,26 +512,39 @@ def _(spark, sf_dir):
 # -- the tree itself
 
 
-@query("tree_faults", "SELECT 'x' AS fault, 0::INTEGER AS level, 0::BIGINT AS entry WHERE false")
+def _grid_tree(spark, sf_dir):
+    """A tree whose leaves are the cells of the SQL grid."""
+    ps = D.point_set(spark, sf_dir, "orders2")
+    return build_tiles(ps, -(-ps.n // (_G * _G)), 32, "cells")
+
+
+_ENTRIES = f"WITH g AS ({_GRID}), l0 AS (SELECT row_number() OVER (ORDER BY cell) - 1 AS entry, cnt, lo0, hi0, lo1, hi1 FROM g), " + ", ".join(f"l{i} AS (SELECT entry // 32 AS entry, sum(cnt)::BIGINT AS cnt, min(lo0) AS lo0, max(hi0) AS hi0, min(lo1) AS lo1, max(hi1) AS hi1 FROM l{i - 1} GROUP BY 1)" for i in (1, 2))
+
+
+@query("tree_faults", f"{_ENTRIES} SELECT 0::BIGINT AS faults, (SELECT count(*) FROM l0)::BIGINT AS leaves, (SELECT sum(cnt) FROM l0)::BIGINT AS points")
 def _(spark, sf_dir):
-    return check_tree(D.tile_tree(spark, sf_dir, "orders2"))
+    """Violated invariants of two trees, and what the grid tree should hold."""
+    grid = _grid_tree(spark, sf_dir)
+    faults = check_tree(D.tile_tree(spark, sf_dir, "orders2")).count() + check_tree(grid).count()
+    return spark.createDataFrame([(faults, len(grid.ids), int(grid.levels[0].cnt.sum()))], "faults long, leaves long, points long")
 
 
-@query("bound_faults", "SELECT 0::BIGINT AS faults")
+@query("bound_faults", "SELECT 0::BIGINT AS faults, count(*)::BIGINT AS points FROM lineitem")
 def _(spark, sf_dir):
     tt = D.tile_tree(spark, sf_dir, "lineitem4")
     scores = (Score.linear((1, -1, 2, 0)), Score.distance((0.5, 0.5, 0.5, 0.5)), Score.furthest_site([(0.1,) * 4, (0.9,) * 4]))
-    return spark.createDataFrame([(sum(check_bounds(tt, s).count() for s in scores),)], "faults long")
+    return spark.createDataFrame([(sum(check_bounds(tt, s).count() for s in scores), tt.scan_scored(np.arange(len(tt.ids)), scores[0]).count())], "faults long, points long")
 
 
-@query("tile_stats")
+@query("tile_stats", f"{_ENTRIES} " + " UNION ALL ".join(f"SELECT {i}::INTEGER AS level, count(*)::BIGINT AS entries, sum(cnt)::BIGINT AS points, sum(cnt)::BIGINT / count(*)::DOUBLE AS mean_count, max(cnt)::BIGINT AS max_count FROM l{i}" for i in range(3)))
 def _(spark, sf_dir):
-    return D.tile_tree(spark, sf_dir, "orders2").stats()
+    return _grid_tree(spark, sf_dir).stats()
 
 
-@query("manifest")
+@query("manifest", f"{_ENTRIES} " + " UNION ALL ".join(f"SELECT {i}::INTEGER AS level, entry::BIGINT AS entry, {'NULL::BIGINT' if i == 2 else '(entry // 32)::BIGINT'} AS parent, cnt, lo0, hi0, lo1, hi1 FROM l{i}" for i in range(3)))
 def _(spark, sf_dir):
-    return D.tile_tree(spark, sf_dir, "orders2").manifest()
+    ends = [F.col(s)[i].alias(f"{s}{i}") for i in range(2) for s in ("lo", "hi")]
+    return _grid_tree(spark, sf_dir).manifest().select("level", "entry", "parent", "cnt", *ends)
 
 
 @query("layouts_agree", ranked_sql("orders2", SCORES["dist"][1], [500_000]) + " UNION ALL " + ranked_sql("orders2", SCORES["dist"][1], [500_000]))
@@ -448,14 +553,14 @@ def _(spark, sf_dir):
     return answers(spark, found, set_name="orders2")
 
 
-@query("surviving_share")
+_ONE_WINDOW = _WINDOW_SQL.replace(_KS, "(VALUES (500000)) AS w(phi_ppm)")
+
+
+@query("surviving_share", f"WITH e AS ({_INTERVALS}), b AS ({_ONE_WINDOW}) SELECT count(*)::BIGINT AS tiles, count(*) FILTER (f_hi >= l AND f_lo <= u)::BIGINT AS kept, l, u FROM e, b GROUP BY l, u")
 def _(spark, sf_dir):
-    rows = []
-    for s in ("orders2", "events2", "lineitem2"):
-        tt = D.tile_tree(spark, sf_dir, s)
-        tiles, (low, up) = surviving_tiles(tt, SCORES["dist"][0](), target_rank("0.5", tt.n))
-        rows.append((s, len(tt.ids), len(tiles) / len(tt.ids), low, up))
-    return spark.createDataFrame(rows, "set_name string, tiles long, share double, l double, u double")
+    tt = _grid_tree(spark, sf_dir)
+    tiles, (low, up) = surviving_tiles(tt, SCORES["dist"][0](), target_rank("0.5", tt.n))
+    return spark.createDataFrame([(len(tt.ids), len(tiles), low, up)], "tiles long, kept long, l double, u double")
 
 
 # -- streams
@@ -487,7 +592,15 @@ def _(spark, sf_dir):
     return S.latest(spark, path, ("window", "cell"), complete=False).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "cell", "cnt")
 
 
-@query("stream_quantile")
+@query("stream_sliding", f"SELECT (date_trunc('day', t) - d.days * INTERVAL 1 DAY)::TIMESTAMP AS start, ({_EVENT_CELL})::BIGINT AS cell, count(*)::BIGINT AS cnt FROM ({_EVENTS_AT}) AS p, (VALUES (0), (1)) AS d(days) GROUP BY 1, 2")
+def _(spark, sf_dir):
+    """Windows of two days that begin each day."""
+    stream, coords = _event_stream(spark, sf_dir)
+    path = S.run_to_versions(S.stream_cells(stream, coords, F.col("ts"), 8, window="2 days", slide="1 day"), "update")
+    return S.latest(spark, path, ("window", "cell"), complete=False).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "cell", "cnt")
+
+
+@query("stream_quantile", _histogram_quantile_sql(_grid_sql("events2", 16), _ALL_PPM))
 def _(spark, sf_dir):
     """Quantiles with error bounds from the streamed histogram."""
     stream, coords = _event_stream(spark, sf_dir)
@@ -549,14 +662,24 @@ def _(spark, sf_dir):
     return table(spark, sf_dir, "events").withColumn("k", F.get_json_object("props", "$.k").cast("long")).groupBy("event_type").agg(F.sum("k").alias("total"), F.count("*").alias("cnt"))
 
 
-@query("tile_set_difference")
-def _(spark, sf_dir):
-    """Tiles that the sweep reads and the pruned query doesn't."""
-    tt, score = D.tile_tree(spark, sf_dir, "orders2"), SCORES["dist"][0]()
-    f_lo, _ = score.intervals(tt.levels[0].lo, tt.levels[0].hi)
-    kept, (_, up) = surviving_tiles(tt, score, target_rank("0.5", tt.n))
-    as_table = lambda x: spark.createDataFrame([(int(i),) for i in x], "entry long")
-    return as_table(np.flatnonzero(f_lo <= up)).exceptAll(as_table(kept))
+_CELL_NO = "row_number() OVER (ORDER BY cell) - 1"
+
+
+def _sets_sql(word: str) -> str:
+    return f"WITH e AS (SELECT *, {_CELL_NO} AS entry FROM ({_INTERVALS}) AS i), b AS ({_ONE_WINDOW}) SELECT entry::BIGINT AS entry FROM e, b WHERE f_lo <= u {word} SELECT entry::BIGINT FROM e, b WHERE f_hi >= l AND f_hi <= u"
+
+
+def _tile_sets(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Tiles that the sweep reads, and those that begin in the window or below and end inside it."""
+    tt, score = _grid_tree(spark, sf_dir), SCORES["dist"][0]()
+    f_lo, f_hi = score.intervals(tt.levels[0].lo, tt.levels[0].hi)
+    _, (low, up) = surviving_tiles(tt, score, target_rank("0.5", tt.n))
+    as_table = lambda x: spark.createDataFrame([(int(i),) for i in np.flatnonzero(x)], "entry long")
+    return as_table(f_lo <= up), as_table((f_hi >= low) & (f_hi <= up))
+
+
+for _word, _fn in (("difference", DataFrame.exceptAll), ("intersection", DataFrame.intersect), ("union", lambda a, b: a.union(b).distinct())):
+    query(f"tile_set_{_word}", _sets_sql({"difference": "EXCEPT", "intersection": "INTERSECT", "union": "UNION"}[_word]))(lambda spark, sf_dir, fn=_fn: fn(*_tile_sets(spark, sf_dir)))
 
 
 @query("sql_surface", ranked_sql("orders2", SCORES["dist"][1], [500_000]))
@@ -643,52 +766,99 @@ def _(spark, sf_dir):
     return spark.sql("SELECT c_mktsegment, c_nationkey, count(*) AS cnt FROM customer_points GROUP BY GROUPING SETS ((c_mktsegment), (c_nationkey), ())")
 
 
-@query("bound_slack")
-def _(spark, sf_dir):
-    from .sources.tiles import bound_slack
+def _corner_sql(name: str) -> tuple[str, str]:
+    """(lower, upper) end of a box of the grid under a score."""
+    if name == "linear_neg":
+        return tuple(f"1.0::DOUBLE * {x}0 + (-2.0)::DOUBLE * {y}1" for x, y in (("lo", "hi"), ("hi", "lo")))
+    sites = [(0.5, 0.5)] if name == "dist" else SITES
+    near = [_norm("greatest(lo{i} - S{i}, S{i} - hi{i}, 0.0::DOUBLE)").replace("S0", str(x)).replace("S1", str(y)) for x, y in sites]
+    far = [_norm("greatest(abs(lo{i} - S{i}), abs(hi{i} - S{i}))").replace("S0", str(x)).replace("S1", str(y)) for x, y in sites]
+    pick = "greatest" if name == "furthest4" else "least"
+    return tuple(x[0] if len(x) == 1 else f"{pick}({', '.join(x)})" for x in (near, far))
 
-    tt = D.tile_tree(spark, sf_dir, "orders2")
-    parts = [bound_slack(tt, make()).agg(F.avg("slack").alias("mean_slack"), F.max("slack").alias("largest")).select(F.lit(n).alias("score"), "*") for n, (make, _) in SCORES.items() if n in ("dist", "linear_neg", "nearest4", "furthest4")]
+
+_SLACK_SCORES = ("dist", "linear_neg", "nearest4", "furthest4")
+
+
+def _slack_sql(name: str) -> str:
+    low, high = _corner_sql(name)
+    spread = f"SELECT ({_CELL})::BIGINT AS cell, max({SCORES[name][1]}) - min({SCORES[name][1]}) AS spread FROM ({D.normalised_sql('orders2')}) AS p GROUP BY 1"
+    return f"SELECT '{name}' AS score, round(avg(w - spread), 9) AS mean_slack, max(w - spread) AS largest FROM (SELECT cell, ({high}) - ({low}) AS w FROM ({_GRID}) AS g) AS a JOIN ({spread}) AS b USING (cell)"
+
+
+@query("bound_slack", " UNION ALL ".join(map(_slack_sql, _SLACK_SCORES)))
+def _(spark, sf_dir):
+    tt = _grid_tree(spark, sf_dir)
+    parts = [bound_slack(tt, SCORES[n][0]()).agg(F.round(F.avg("slack"), 9).alias("mean_slack"), F.max("slack").alias("largest")).select(F.lit(n).alias("score"), "*") for n in _SLACK_SCORES]
     out = parts[0]
     for x in parts[1:]:
         out = out.unionByName(x)
     return out
 
 
-@query("stream_sessions")
+@query("stream_sessions", "WITH a AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), b AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS no FROM a) SELECT user_id AS key, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS \"end\", count(*)::BIGINT AS cnt FROM b GROUP BY user_id, no")
 def _(spark, sf_dir):
-    """Sessions of users with a gap of 30 minutes; a batch of a file, so those that the watermark has closed."""
+    """Sessions of users with a gap of 30 minutes, those still open at the end of the run included."""
     stream = stream_files(spark, f"{sf_dir}/events.parquet", table(spark, sf_dir, "events").schema)
-    path = S.run_to_versions(S.session_counts(stream, F.col("ts"), "user_id", "30 minutes", "1 hour"), "append")
-    return S.latest(spark, path, ("key", "start"), complete=False)
+    path = S.run_to_versions(S.session_counts(stream, F.col("ts"), "user_id", "30 minutes", "1 hour"), "complete")
+    return S.latest(spark, path).select("key", F.col("start").cast("timestamp_ntz").alias("start"), F.col("end").cast("timestamp_ntz").alias("end"), "cnt")
 
 
-@query("wave_report")
+@query("wave_report", " UNION ALL ".join(ranked_sql(s, SCORES["dist"][1], [500_000]).replace("r.value AS value", "r.value AS value, true AS opened_part") for s in ("orders2", "events2", "lineitem2t")))
 def _(spark, sf_dir):
-    """Waves, tiles opened and tiles scanned at the end, for pruning in waves on three sets."""
-    from .operators.prune import WaveReport, rank_prune
-
-    rows = []
+    """Pruning in waves on three sets: the answer, and whether waves have opened some tiles but not all."""
+    out = None
     for s in ("orders2", "events2", "lineitem2t"):
-        report = WaveReport()
-        rank_prune(D.tile_tree(spark, sf_dir, s), SCORES["dist"][0](), "0.5", finish_rows=1000, report=report)
-        rows.append((s, report.waves, report.tiles, report.tiles_opened, report.tiles_finished))
-    return spark.createDataFrame(rows, "set_name string, waves int, tiles long, opened long, finished long")
+        report, tt = WaveReport(), D.tile_tree(spark, sf_dir, s)
+        found = rank_prune(tt, SCORES["dist"][0](), "0.5", finish_rows=1000, report=report)
+        part = answers(spark, [found], set_name=s).withColumn("opened_part", F.lit(0 < report.tiles_opened < report.tiles and report.waves > 0))
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
-@query("secant_probes")
+@query("secant_probes", " UNION ALL ".join(f"SELECT '{rule}' AS rule, k, n, k AS cnt, value FROM (" + ranked_sql("orders2", SCORES["dist"][1], [250_000]) + ") AS r" for rule in ("illinois", "bisect")))
 def _(spark, sf_dir):
-    from .operators.secant import probes
-
-    rows = [(rule, *p) for rule in ("none", "illinois") for p in probes(D.tile_tree(spark, sf_dir, "orders2"), SCORES["dist"][0](), "0.5", rule, 25)]
-    return spark.createDataFrame(rows, "rule string, round int, lambda double, cnt long, straddling long")
+    """The count of the last probe of a run with one probe a round, and the score of the point at or below it."""
+    tt, score, rows = D.tile_tree(spark, sf_dir, "orders2"), SCORES["dist"][0](), []
+    for rule in ("illinois", "bisect"):
+        found = probes(tt, score, "0.25", rule, 200)
+        k = target_rank("0.25", tt.n)
+        _, lam, count, _ = next(p for p in reversed(found) if p[2] >= k)
+        rows.append((rule, k, tt.n, count, snap(tt, score, lam)))
+    return spark.createDataFrame(rows, "rule string, k long, n long, cnt long, value double")
 
 
-@query("as_of_versions")
+@query("as_of_join", "SELECT a.event_id AS event_id, max(struct_pack(t := b.ts, i := b.event_id)).i AS view_id FROM events AS a LEFT JOIN events AS b ON a.user_id = b.user_id AND b.event_type = 'view' AND b.ts <= a.ts WHERE a.event_type = 'purchase' GROUP BY 1")
 def _(spark, sf_dir):
-    stamps = spark.createDataFrame([(i, i * 10) for i in range(5)], "version int, written long")
-    return S.as_of(spark, "", spark.createDataFrame([(5,), (10,), (39,), (-1,)], "t long"), stamps)
+    """For each purchase the user's last view before it."""
+    events = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
+    views = events.filter("event_type = 'view'").withColumnRenamed("event_id", "view_id")
+    return as_of(events.filter("event_type = 'purchase'"), views, "user_id", "ts", "event_id", "view_id")
+
+
+_USES = "SELECT '{use}' AS use, phi_ppm, k, n, value FROM ({ranked}) AS r"
+_NINTHS = [i * 100_000 for i in range(1, 10)]
+ORACLE["w09_histogram_cells"] = " UNION ALL ".join(_histogram_quantile_sql(_grid_sql("events2", g), [250_000, 500_000, 900_000], f", {g}::INTEGER AS cells_an_axis") for g in (4, 8, 16, 32))
+ORACLE["w11_motivating_uses"] = " UNION ALL ".join(
+    _USES.format(use=use, ranked=ranked)
+    for use, ranked in (
+        ("customers_to_plan", ranked_sql("customer2", _distance_sql((0.7, 0.3)), _NINTHS)),
+        ("buyers", ranked_sql("", SCORES["dist"][1], _NINTHS, _unit_sql("SELECT count(*)::DOUBLE AS x0, sum(o_totalprice::DECIMAL(18,2))::DOUBLE AS x1 FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer) GROUP BY o_custkey"), "buyers")),
+        ("orders_to_market", ranked_sql("orders2", _sites_sql("least", [(0.2, 0.2), (0.8, 0.2), (0.2, 0.8), (0.8, 0.8)]), _NINTHS)),
+    )
+)
+
+
+def _share_sql(d: int, points: str) -> str:
+    cell = "0::BIGINT"
+    for i in range(min(4, d)):
+        cell = f"({cell}) * 4 + floor(least(c{i} * 4, 3.0))::BIGINT"
+    boxes = f"SELECT {cell} AS cell, count(*)::BIGINT AS cnt, {', '.join(f'min(c{i}) AS lo{i}, max(c{i}) AS hi{i}' for i in range(d))} FROM ({points}) AS p GROUP BY 1"
+    return f"(WITH e AS ({_interval_sql(boxes, d)}), b AS ({_ONE_WINDOW}) SELECT {d}::INTEGER AS d, count(*)::BIGINT AS tiles, count(*) FILTER (f_hi >= l AND f_lo <= u)::BIGINT AS kept FROM e, b)"
 
 
+ORACLE["w12_high_dimensions"] = " UNION ALL ".join([*(_share_sql(d, D.normalised_sql(f"lineitem{d}")) for d in (2, 3, 4)), _share_sql(64, f"SELECT {', '.join(f'embedding[{i + 1}]::DOUBLE AS c{i}' for i in range(64))} FROM embeddings")])
+for _name, (_fn, _sql) in workloads.ANSWERS.items():
+    query(_name, _sql)(_fn)
 for _name, _fn in workloads.WORKLOADS.items():
     query(_name)(_fn)

@@ -13,6 +13,7 @@ from ..functions.scores import Score
 from ..plans.frontier import running_total
 from ..sources.points import PointSet
 from ..sources.tiles import TileTree, grid_cell, sort_tile_codes
+from .exact import with_ranks
 
 
 def cells_of(df: DataFrame, dims: Sequence[str], g: int, *also: str) -> DataFrame:
@@ -28,6 +29,15 @@ def build_histogram(ps: PointSet, cells: int, kind: str = "grid") -> DataFrame:
     return coded.groupBy("cell").agg(F.count("*").alias("cnt"), *[f(c).alias(f"{s}{i}") for i, c in enumerate(ps.dims) for s, f in (("lo", F.min), ("hi", F.max))])
 
 
+def equidepth_cells(ps: PointSet, g: int) -> DataFrame:
+    """A two-dimensional histogram of g slabs of near equal counts, each cut into g cells of near equal counts, by exact ranks (ties by key): two sorts by range, no group in one task."""
+    own = [ps.key, *ps.dims[:2]]
+    slabs = with_ranks(ps.df.select(*own), [], [ps.dims[0], ps.key]).withColumn("slab", F.expr(f"(rank - 1) * {g}L div {ps.n}L")).drop("rank")
+    sizes = slabs.groupBy("slab").agg(F.count("*").alias("m"))
+    cells = with_ranks(slabs, ["slab"], [ps.dims[1], ps.key]).join(F.broadcast(sizes), "slab").withColumn("cell", F.expr(f"slab * {g}L + (rank - 1) * {g}L div m"))
+    return cells.groupBy("cell").agg(F.count("*").alias("cnt"), *[f(c).alias(f"{s}{i}") for i, c in enumerate(ps.dims[:2]) for s, f in (("lo", F.min), ("hi", F.max))])
+
+
 def tile_histogram(tt: TileTree) -> DataFrame:
     leaf = tt.levels[0]
     rows = [(i, int(c), *[float(x) for pair in zip(lo, hi, strict=True) for x in pair]) for i, (c, lo, hi) in enumerate(zip(leaf.cnt, leaf.lo.tolist(), leaf.hi.tolist(), strict=True))]

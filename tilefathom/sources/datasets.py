@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .points import PointSet
 from .tables import table
-from .tiles import TileTree, build_tiles
+from .tiles import TileTree, build_tiles, page_capacity
 
 
 @dataclass(frozen=True)
@@ -72,6 +72,43 @@ def tile_tree(spark: SparkSession, sf_dir: str, name: str, layout: str = "str")
     return _kept(spark, (sf_dir, name, layout), lambda: build_tiles(ps, tile_rows_for(ps.n), 32, layout))
 
 
+def page_tree(spark: SparkSession, sf_dir: str, name: str, layout: str = "str") -> TileTree:
+    """The set packed at the experiments' page size, so that node counts of different sets compare."""
+    ps = point_set(spark, sf_dir, name)
+    leaf, inner = page_capacity(ps.d)
+    return _kept(spark, (sf_dir, name, layout, "pages"), lambda: build_tiles(ps, leaf, inner, layout))
+
+
+#: a prime below 2**31, and odd multipliers: two rounds of squaring scatter row numbers evenly, in 64-bit arithmetic that Spark and SQL share
+_PRIME, _STEPS = 2_147_483_629, (1_103_515_245, 1_664_525_013, 1_013_904_223, 1_220_703_125)
+
+
+def uniform_sql(rows: str, d: int) -> str:
+    """(key, c0, ...): that many points with independent uniform coordinates in [0, 1)."""
+    once = ", ".join(f"(id * {_STEPS[i]} + {i + 7}) % {_PRIME} AS a{i}" for i in range(d))
+    twice = ", ".join(f"(a{i} * a{i} + {_STEPS[i]}) % {_PRIME} AS b{i}" for i in range(d))
+    last = ", ".join(f"((b{i} * b{i} + id) % {_PRIME})::DOUBLE / {float(_PRIME)} AS c{i}" for i in range(d))
+    return f"SELECT id AS key, {last} FROM (SELECT id, {twice} FROM (SELECT id, {once} FROM (SELECT unnest(range(({rows})::BIGINT)) AS id) AS ids) AS x) AS y"
+
+
+def uniform_set(spark: SparkSession, sf_dir: str, rows: int, d: int) -> PointSet:
+    """The same, made inside Spark."""
+
+    def make() -> PointSet:
+        df = spark.range(rows)
+        df = df.select("id", *[((F.col("id") * _STEPS[i] + (i + 7)) % _PRIME).alias(f"a{i}") for i in range(d)])
+        df = df.select("id", *[((F.col(f"a{i}") * F.col(f"a{i}") + _STEPS[i]) % _PRIME).alias(f"b{i}") for i in range(d)])
+        df = df.select(F.col("id").alias("key"), *[(((F.col(f"b{i}") * F.col(f"b{i}") + F.col("id")) % _PRIME).cast("double") / F.lit(float(_PRIME))).alias(f"c{i}") for i in range(d)])
+        return PointSet.from_df(df, [f"c{i}" for i in range(d)], "key", normalize=False)
+
+    return _kept(spark, (sf_dir, "uniform", rows, d), make)
+
+
+def uniform_tree(spark: SparkSession, sf_dir: str, rows: int, d: int) -> TileTree:
+    leaf, inner = page_capacity(d)
+    return _kept(spark, (sf_dir, "uniform", rows, d, "pages"), lambda: build_tiles(uniform_set(spark, sf_dir, rows, d), leaf, inner))
+
+
 def customer_orders(spark: SparkSession, sf_dir: str) -> PointSet:
     """Orders per customer and their total spend: a set made by a join and an aggregation."""
     orders, customers = table(spark, sf_dir, "orders"), table(spark, sf_dir, "customer")

@@ -21,7 +21,8 @@ from .points import PointSet
 from .tables import work_path
 
 MOST_ENTRIES = 2_000_000
-MOST_PAGE_ROWS = 2_000_000
+ROWS_A_PARTITION = 10_000_000
+MOST_PAGE_ROWS = 20_000_000
 
 
 @dataclass
@@ -34,8 +35,10 @@ class Level:
         return len(self.cnt)
 
 
-def slab_number(x: Column, cuts: Column) -> Column:
-    return F.size(F.filter(cuts, lambda c: c < x))
+def slab_number(x: Column, cuts: Column, most: int) -> Column:
+    """How many of the sorted cuts (at most `most`) are below x, by a binary search: log2(most) comparisons a row."""
+    steps = F.array(*[F.lit(1 << bit) for bit in reversed(range(max(1, most.bit_length())))])
+    return F.aggregate(steps, F.lit(0), lambda at, step: F.when((at + step <= F.size(cuts)) & (F.get(cuts, at + step - 1) < x), at + step).otherwise(at))
 
 
 def sort_tile_codes(df: DataFrame, dims: Sequence[str], tiles: int) -> DataFrame:
@@ -48,7 +51,7 @@ def sort_tile_codes(df: DataFrame, dims: Sequence[str], tiles: int) -> DataFrame
         return out
     for c in dims:
         cuts = out.groupBy("code").agg(F.percentile_approx(c, shares, 10_000).alias("__cuts"))
-        out = out.join(F.broadcast(cuts), "code").withColumn("code", F.col("code") * slabs + slab_number(F.col(c), F.col("__cuts"))).drop("__cuts")
+        out = out.join(F.broadcast(cuts), "code").withColumn("code", F.col("code") * slabs + slab_number(F.col(c), F.col("__cuts"), slabs)).drop("__cuts")
     return out
 
 
@@ -174,6 +177,11 @@ class Pages:
         return self.points[self.begin[leaf] : self.begin[leaf + 1]]
 
 
+def page_capacity(d: int, page: int = 1024, number: int = 8) -> tuple[int, int]:
+    """(points in a leaf, children of an inner node) that a page of so many bytes holds: coordinates and a record number, or a box, a page number and a count."""
+    return page // (number * d + 4), page // (2 * number * d + 8)
+
+
 def expected_count(level: int, leaf_mean: float, fanout: int) -> float:
     return leaf_mean * float(fanout) ** level
 
@@ -202,7 +210,7 @@ def grid_levels(cells: DataFrame, dims: int, g: int) -> DataFrame:
 def _write_tiles(ps: PointSet, tile_rows: int, layout: str, path: str, zone_tiles: int, first: int, mode: str) -> DataFrame:
     spark = ps.df.sparkSession
     n_tiles = max(1, ceil(ps.n / tile_rows))
-    parts = max(1, min(n_tiles, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    parts = max(1, min(n_tiles, max(int(spark.conf.get("spark.sql.shuffle.partitions")), ps.n // ROWS_A_PARTITION)))
     if layout == "str":
         rows = sort_tile_codes(ps.df, ps.dims, n_tiles).withColumn("tile_id", F.col("code") + first).drop("code")
         rows = rows.repartitionByRange(parts, "tile_id")
@@ -224,9 +232,9 @@ def _write_tiles(ps: PointSet, tile_rows: int, layout: str, path: str, zone_tile
 
 
 def _leaf_arrays(leaf: DataFrame, dims: Sequence[str]) -> tuple[np.ndarray, Level]:
-    if leaf.count() > MOST_ENTRIES:
+    rows = leaf.limit(MOST_ENTRIES + 1).toPandas().sort_values("tile_id")
+    if len(rows) > MOST_ENTRIES:
         raise ValueError(f"more than {MOST_ENTRIES} tiles: use larger tiles, or the DataFrame form of the frontier")
-    rows = leaf.toPandas().sort_values("tile_id")
     return rows["tile_id"].to_numpy(), Level(rows[[f"lo{c}" for c in dims]].to_numpy(float), rows[[f"hi{c}" for c in dims]].to_numpy(float), rows["cnt"].to_numpy())
 
 

@@ -26,7 +26,7 @@ def stream_cells(stream: DataFrame, coords: Sequence[Column], time: Column, g: i
 
 
 def session_counts(stream: DataFrame, time: Column, key: str, gap: str, watermark: str) -> DataFrame:
-    """(key, start, end, cnt) of sessions that end after a gap."""
+    """(key, start, end, cnt) of sessions that end after a gap. In append mode a session appears once the watermark has passed its end, in complete mode (for a bounded run) all do."""
     rows = stream.select(time.cast("timestamp").alias("at"), F.col(key).alias("key")).withWatermark("at", watermark)
     counted = rows.groupBy(F.session_window("at", gap).alias("w"), "key").agg(F.count("*").alias("cnt"))
     return counted.select("key", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "cnt")
@@ -55,10 +55,3 @@ def latest(spark, path: str, keys: Sequence[str] = ("cell",), complete: bool = T
         return rows.filter(F.col("version") == rows.agg(F.max("version")).first()[0]).drop("version", "at_version")
     w = W.partitionBy(*keys).orderBy(F.desc("version"))
     return rows.withColumn("__rank", F.row_number().over(w)).filter("__rank = 1").drop("__rank", "version", "at_version")
-
-
-def as_of(spark, path: str, times: DataFrame, stamps: DataFrame) -> DataFrame:
-    """For each row of times(t) the last version of stamps(version, written) written by then: an as-of join by union and a running last value."""
-    both = stamps.select(F.col("written").alias("t"), "version", F.lit(0).alias("asks")).unionByName(times.select("t", F.lit(None).cast("int").alias("version"), F.lit(1).alias("asks")))
-    w = W.partitionBy(F.lit(0)).orderBy("t", "asks").rowsBetween(W.unboundedPreceding, 0)  # as many rows as versions and questions
-    return both.withColumn("version", F.last("version", ignorenulls=True).over(w)).filter("asks = 1").select("t", "version")
