@@ -10,6 +10,7 @@ from tilefathom.operators.metered import Walk, contour_floor, rank_error, search
 from tilefathom.operators.prune import WaveReport, quantile, rank_prune
 from tilefathom.operators.secant import probes
 from tilefathom.operators.sweep import ordered_sweep_batch
+from tilefathom.plans.frontier import Frontier
 from tilefathom.sources.points import PointSet
 from tilefathom.sources.tiles import bound_slack, build_tiles, check_bounds, check_tree
 
@@ -86,6 +87,40 @@ def test_selection_narrows_and_survives_ties(spark):
         assert rank_interval(frame, float(np.sort(x)[10])) == (int((x < np.sort(x)[10]).sum()) + 1, int((x <= np.sort(x)[10]).sum()))
 
 
+def test_tied_rows_are_spread(spark):
+    """Nine rows of ten with one value: no partition of the sorted rows holds more than a few times its share."""
+    rows = spark.range(80_000).select(F.when(F.col("id") % 10 > 0, 0.5).otherwise(F.rand(1)).alias("v"))
+    ranked = with_ranks(rows, [], ["v"])
+    assert ranked.agg(F.countDistinct("rank"), F.max("rank")).first() == (80_000, 80_000)
+    sizes = [r["count"] for r in spark.read.parquet(ranked.inputFiles()[0].rsplit("/", 1)[0]).groupBy("__part").count().collect()]
+    assert max(sizes) <= 3 * 80_000 / len(sizes)
+
+
+def test_a_node_is_always_left_to_open(uniform, monkeypatch):
+    """With distinct scores an unsettled frontier has a node that overlaps the preferred end."""
+    _, tt = uniform
+    pick = Frontier.pick
+
+    def checked(self, rule, phi, sides, rng):
+        nodes = self.level >= 0
+        end = self.f_hi >= self.f_lo[self.high_entry()] if sides == "both" and phi > 0.5 else self.f_lo <= self.f_hi[self.low_entry()]
+        assert (nodes & end).any()
+        return pick(self, rule, phi, sides, rng)
+
+    monkeypatch.setattr(Frontier, "pick", checked)
+    walk = Walk(tt, tt.pages(), SCORES[0])
+    for phi in (0.05, 0.3, 0.5, 0.8):
+        for sides in ("both", "low"):
+            walk.prune([phi], sides)
+
+
+def test_compaction(spark):
+    x = np.random.default_rng(9).uniform(size=(700, 2))
+    first, second = point_set(spark, x[:400], normalize=False), point_set(spark, x[400:], normalize=False)
+    tt = build_tiles(first, 50, 4).append(second, 50).compact(50)
+    assert check_tree(tt).count() == 0 and tt.n == 700 and len(tt.ids) <= 25
+
+
 def test_brute_force_and_group_ranks(spark, lattice):
     ps, _ = lattice
     assert [r.value for r in brute_force(ps, SCORES[0], PHIS).orderBy("k", "phi_ppm").collect()] == expected(ps, SCORES[0])

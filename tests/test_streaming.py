@@ -1,8 +1,10 @@
 import datetime
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from tilefathom.operators import histogram as H
+from tilefathom.operators.asof import as_of
 from tilefathom.sources.tables import stream_files
 from tilefathom.streaming import histograms as S
 
@@ -37,15 +39,20 @@ def test_late_rows_are_dropped(spark, tmp_path):
     write(spark, path, 4, [(4, 1200, 0.1, 0.1)])
     schema = spark.read.parquet(path).schema
     cells = S.stream_cells(stream_files(spark, path, schema), [F.col("x"), F.col("y")], F.col("ts"), 2, "1 hour", "1 hour")
-    out = S.run_to_versions(cells, "update", str(tmp_path / "out"))
+    late = []
+    out = S.run_to_versions(cells, "update", str(tmp_path / "out"), late)
     found = S.latest(spark, out, ("window", "cell"), complete=False)
-    assert found.agg(F.sum("cnt")).first()[0] == 5
+    assert found.agg(F.sum("cnt")).first()[0] == 5 and sum(late) == 1
 
 
 def test_as_of(spark):
-    stamps = spark.createDataFrame([(i, i * 10) for i in range(5)], "version int, written long")
-    got = {r.t: r.version for r in S.as_of(spark, "", spark.createDataFrame([(5,), (10,), (39,), (-1,)], "t long"), stamps).collect()}
-    assert got == {5: 0, 10: 1, 39: 3, -1: None}
+    """The last right row at or before, across partitions, with a key that holds most rows."""
+    rng = np.random.default_rng(3)
+    right = [(int(k), int(t), i) for i, (k, t) in enumerate(zip(rng.choice([1, 1, 1, 1, 2, 3], 400), rng.integers(0, 500, 400), strict=True))] + [(None, 5, 900)]
+    left = [(int(k), int(t), i) for i, (k, t) in enumerate(zip(rng.choice([1, 1, 1, 2, 9], 300), rng.integers(-20, 520, 300), strict=True))]
+    found = as_of(spark.createDataFrame(left, "k long, t long, q long"), spark.createDataFrame(right, "k long, t long, v long"), "k", "t", "q", "v")
+    want = {q: max(((s, v) for j, s, v in right if j == k and s <= t), default=(None, None))[1] for k, t, q in left}
+    assert {r.q: r.v for r in found.collect()} == want and None in want.values()
 
 
 def test_merged_histograms(spark):

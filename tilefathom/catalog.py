@@ -22,6 +22,7 @@ from .operators.prune import WaveReport, quantile, rank_prune, surviving_tiles
 from .operators.secant import probes, rank_secant
 from .plans import frontier as FR
 from .plans.meter import CostReport
+from .plans.sparkmeter import measure
 from .sources import datasets as D
 from .sources.points import PointSet
 from .sources.tables import read_text, stream_files, table, work_path, write_text
@@ -828,6 +829,25 @@ def _(spark, sf_dir):
     return spark.createDataFrame(rows, "rule string, k long, n long, cnt long, value double")
 
 
+@query("append_compact", " UNION ALL ".join([ranked_sql("orders2", SCORES["dist"][1], [500_000])] * 2))
+def _(spark, sf_dir):
+    """Half of the points packed, the others appended, and all packed anew: the answer before and after."""
+    ps = D.point_set(spark, sf_dir, "orders2")
+    rows = D.tile_rows_for(ps.n)
+    grown = build_tiles(ps.where("key % 2 = 0"), rows).append(ps.where("key % 2 <> 0"), rows)
+    return answers(spark, [quantile(tt, SCORES["dist"][0](), "0.5", "prune") for tt in (grown, grown.compact(rows))], set_name="orders2")
+
+
+@query("spark_measures", " UNION ALL ".join(f"SELECT '{m}' AS method, phi_ppm, k, n, value, true AS counted FROM ({ranked_sql('lineitem2t', SCORES['dist'][1], [500_000])}) AS r" for m in ("window", "prune", "secant", "sweep", "select")))
+def _(spark, sf_dir):
+    """Each method's answer, and whether the session's store has counted its jobs, tasks, bytes and executor time; the numbers themselves are in the README."""
+    tt, out = D.tile_tree(spark, sf_dir, "lineitem2t"), []
+    for m in ("window", "prune", "secant", "sweep", "select"):
+        a, cost = measure(spark, lambda m=m: quantile(tt, SCORES["dist"][0](), "0.5", m))
+        out.append((m, *a, cost.jobs > 0 and cost.tasks > 0 and cost.bytes_read > 0 and cost.task_ms > 0))
+    return spark.createDataFrame(out, "method string, phi_ppm long, k long, n long, value double, counted boolean")
+
+
 @query("as_of_join", "SELECT a.event_id AS event_id, max(struct_pack(t := b.ts, i := b.event_id)).i AS view_id FROM events AS a LEFT JOIN events AS b ON a.user_id = b.user_id AND b.event_type = 'view' AND b.ts <= a.ts WHERE a.event_type = 'purchase' GROUP BY 1")
 def _(spark, sf_dir):
     """For each purchase the user's last view before it."""

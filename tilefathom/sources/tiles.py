@@ -167,6 +167,11 @@ class TileTree:
         both = Level(np.concatenate([old.lo, level.lo]), np.concatenate([old.hi, level.hi]), np.concatenate([old.cnt, level.cnt]))
         return replace(self, n=self.n + ps.n, ids=np.concatenate([self.ids, ids]), levels=stack_levels(both, self.fanout))
 
+    def compact(self, tile_rows: int, layout: str = "str", path: str | None = None) -> "TileTree":
+        """All points packed anew in another folder, as after many appends: one shuffle of the points. The old files stay."""
+        rows = self.spark.read.parquet(self.path).drop("tile_id", "zone")
+        return build_tiles(PointSet(rows, self.dims, self.key, self.n, *(x.tolist() for x in self.box)), tile_rows, self.fanout, layout, path)
+
 
 @dataclass
 class Pages:

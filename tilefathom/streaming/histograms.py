@@ -32,8 +32,10 @@ def session_counts(stream: DataFrame, time: Column, key: str, gap: str, watermar
     return counted.select("key", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "cnt")
 
 
-def run_to_versions(cells: DataFrame, mode: str = "complete", path: str | None = None) -> str:
-    """Run the stream over what is there, each batch written as a version; returns the folder. In update mode a version holds the changed cells only."""
+def run_to_versions(cells: DataFrame, mode: str = "complete", path: str | None = None, late: list[int] | None = None) -> str:
+    """Run the stream over what is there, each batch written as a version; returns the folder. In update mode a version holds the changed cells only.
+
+    late receives the number of rows of each batch that came behind the watermark and were left out (of groups that a task had already combined, as Spark counts them)."""
     spark = cells.sparkSession
     path = path or work_path(spark, "stream-histogram")
 
@@ -43,6 +45,8 @@ def run_to_versions(cells: DataFrame, mode: str = "complete", path: str | None =
     query = cells.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start()
     try:
         query.awaitTermination()
+        if late is not None:
+            late += [sum(o.numRowsDroppedByWatermark for o in p.stateOperators) for p in query.recentProgress]
     finally:
         query.stop()
     return path
