@@ -74,23 +74,25 @@ def maybe_among(df: DataFrame, ids: DataFrame, key: str = "doc_id", split: bool
 #: from so many rows of one key on, a lookup deals them over HOT_TASKS tasks
 HOT_ROWS = 1000
 HOT_TASKS = 64
+#: places (hashes of keys) that a condition lists at most; with more hot keys all keys are dealt
+MOST_HOT = 1000
 
 
 def spread_join(rows: DataFrame, per_key: DataFrame, keys: list[str], count: str, hot_rows: int = HOT_ROWS, most_rows: int | None = None) -> DataFrame:
     """rows joined with per_key, which has one row for each key and, in `count`, how many rows have it; the column is dropped.
 
-    Keys of over hot_rows rows are told by a bit map of fixed size (a false hit costs a little and changes nothing); their rows are dealt over HOT_TASKS
-    tasks by a hash of the whole row, and their row of per_key is copied to each. So no task gets all rows of a key. most_rows: a known bound of the number of rows; up to hot_rows of them a plain join does the same.
+    The rows of keys with over hot_rows rows are dealt over HOT_TASKS tasks by a hash of the whole row, and their row of per_key is copied to each, so no task gets all rows of a
+    key. Hot keys are told by the place of their hash, at most MOST_HOT of them; a cold key in such a place costs a little and changes nothing. most_rows: a known bound of the number of
+    rows; up to hot_rows of them a plain join does the same.
     """
     if most_rows is not None and most_rows <= hot_rows:
         return rows.join(per_key.drop(count), keys)
+    per_key = stash(per_key, "per-key")
     place = F.pmod(F.xxhash64(*keys), F.lit(FILTER_BITS))
-    hot = per_key.filter(F.col(count) > hot_rows).select(place.alias("__p"))
-    bits = F.broadcast(hot.groupBy(F.shiftright("__p", 6).alias("__slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(__p & 63 as int))")).alias("__bits")))
-
-    def marked(df: DataFrame) -> DataFrame:
-        return df.withColumn("__p", place).join(bits, F.shiftright("__p", 6) == F.col("__slot"), "left").withColumn("__hot", F.expr("coalesce(shiftright(__bits, cast(__p & 63 as int)) & 1L, 0L) = 1")).drop("__p", "__slot", "__bits")
-
-    dealt = marked(rows).withColumn("__salt", F.when(F.col("__hot"), F.pmod(F.xxhash64(*rows.columns), F.lit(HOT_TASKS)).cast("int")).otherwise(0)).drop("__hot")
-    copied = marked(per_key.drop(count)).withColumn("__salt", F.explode(F.when(F.col("__hot"), F.sequence(F.lit(0), F.lit(HOT_TASKS - 1))).otherwise(F.array(F.lit(0))))).drop("__hot")
+    places = [r[0] for r in per_key.filter(F.col(count) > hot_rows).select(place).distinct().limit(MOST_HOT + 1).collect()]
+    if not places:
+        return rows.join(per_key.drop(count), keys)
+    hot = place.isin(places) if len(places) <= MOST_HOT else F.lit(True)
+    dealt = rows.withColumn("__salt", F.when(hot, F.pmod(F.xxhash64(*rows.columns), F.lit(HOT_TASKS)).cast("int")).otherwise(0))
+    copied = per_key.drop(count).withColumn("__salt", F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(HOT_TASKS - 1))).otherwise(F.array(F.lit(0)))))
     return dealt.join(copied, [*keys, "__salt"]).drop("__salt")
