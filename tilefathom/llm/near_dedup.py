@@ -266,7 +266,7 @@ def _links(docs: DataFrame, clusters: DataFrame, percent: int, k: int, cluster_r
 
 
 def near_duplicates(
-    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 12, tokens: int = TOKENS, node_rows: int = 1000, depth: int = 2, cluster_rows: int = 1000, slack: float = 5.5
+    docs: DataFrame, percent: int = 75, shingle: int = 5, trees: int = 12, tokens: int = TOKENS, node_rows: int = 500, depth: int = 2, cluster_rows: int = 1000, slack: float = 5.5
 ) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of each row of docs(doc_id, text)."""
     parts = partitions_for(docs.sparkSession)
