@@ -60,3 +60,20 @@ def test_effects_keep_extra_columns(spark):
     docs = spark.createDataFrame([(1, "a b c d e", {"k": 1}), (2, "A b c d e", None)], "doc_id long, text string, extra map<string,int>")
     assert [tuple(r) for r in near_dedup.deduplicated(docs).collect()] == [(1, "a b c d e", {"k": 1})]
     assert substring_dedup.deduplicated(docs, length=2, k=1).columns == docs.columns
+
+
+def test_edges_of_every_stage(spark, sf, monkeypatch):
+    """Empty tables, null ids and texts, repeated ids and further columns go through all stages; clean rows stay."""
+    pipeline = importlib.import_module("corpus_pipeline")
+    monkeypatch.setattr(toxicity, "train", lambda *a: None)  # without labels of both kinds nothing is toxic
+    schema = spark.read.parquet(f"{sf}/documents.parquet").schema.simpleString().removeprefix("struct<").removesuffix(">").replace(":", " ") + ", __key string, n_hit int, cluster long"
+    texts = [(1, "a clean text of a few words"), (2, None), (3, ""), (None, "a text without an id"), (None, None), (5, "first row of five here now"), (5, "second row of five is another text"), (6, "A clean text of a FEW words")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or ""), "k", 1, 2) for i, t in texts], schema)
+    for rows in (docs, docs.limit(0)):
+        kept = rows
+        for name, stage in pipeline.STAGES[:-1]:
+            kept = stage(spark, kept, sf)
+            assert kept.columns == docs.columns, name
+        assert sorted(((r.doc_id, r.text) for r in kept.collect()), key=str) == sorted(texts[:-1] if rows is docs else [], key=str)
+        packed = pipeline.STAGES[-1][1](spark, kept, sf).collect()
+        assert len(packed) == (len(texts) - 1 if rows is docs else 0)
