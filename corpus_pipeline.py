@@ -1,6 +1,11 @@
 """A corpus pipeline of five stages: toxicity, near-dedup, substring dedup, decontamination, packing.
 
 Every stage takes (spark, docs, sf_dir) and returns a table that is written and read again as the next one's docs. All but the last return the columns of `documents`.
+
+Cases, the same in all stages. An empty table stays empty. A null or empty text is kept by every stage but toxicity's threshold, which scores it like any text, and packs as one
+end mark. Rows with a null doc_id are kept by near-dedup and keep their words in substring dedup; the other stages judge them by their text. Rows that repeat a doc_id are judged
+each by its own text, but by near-dedup, where they are one document: all stay or all go. Ties between documents go to the smaller doc_id. Further columns are carried along, whatever
+their names, and the last stage leaves them out.
 """
 
 from __future__ import annotations
