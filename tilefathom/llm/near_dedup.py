@@ -149,6 +149,12 @@ def _tie(members: np.ndarray, sizes: np.ndarray, signature: np.ndarray, percent:
         labels = low
 
 
+def _with_heads(level: DataFrame, heads: DataFrame) -> DataFrame:
+    """Rows (node, doc_id) with the columns of heads(doc_id, ...): joined once a document on the list of its nodes, which `trees` and `depth` bound, so a signature isn't copied before it is needed."""
+    listed = level.groupBy("doc_id").agg(F.collect_list("node").alias("nodes"))
+    return listed.join(heads, "doc_id").withColumn("node", F.explode("nodes")).drop("nodes")
+
+
 def _paths(reps: DataFrame, trees: int, tokens: int, node_rows: int, depth: int) -> tuple[DataFrame, DataFrame]:
     """(node, doc_id) of the small nodes, and of the large nodes of the last level."""
     token = lambda key: F.element_at("signature", (F.pmod(key, F.lit(tokens)) + 1).cast("int"))
@@ -166,7 +172,7 @@ def _paths(reps: DataFrame, trees: int, tokens: int, node_rows: int, depth: int)
         level = level.filter(F.col("n") > node_rows)
         if d == depth or level.isEmpty():
             return small, level.select("node", "doc_id")
-        wide = level.join(reps.select("doc_id", "signature"), "doc_id")
+        wide = _with_heads(level.select("node", "doc_id"), reps.select("doc_id", "signature"))
         keys = [F.xxhash64("node", F.lit(c)) for c in (1, 2)]
         level = wide.select("doc_id", F.explode(F.array(*[F.xxhash64(k, token(k)) for k in keys])).alias("node"))
     raise AssertionError
@@ -294,7 +300,7 @@ def near_duplicates(
         if rows:
             yield pa.RecordBatch.from_arrays(list(map(pa.array, np.concatenate(rows, axis=1))), ["a", "b"])
 
-    compared = small.join(reps, "doc_id").select("node", "doc_id", "n_shingles", "signature").repartition(parts, "node").sortWithinPartitions("node", "doc_id").mapInArrow(tie, "a long, b long")
+    compared = _with_heads(small, reps).select("node", "doc_id", "n_shingles", "signature").repartition(parts, "node").sortWithinPartitions("node", "doc_id").mapInArrow(tie, "a long, b long")
     tied_whole = spread_join(large, large.groupBy("node").agg(F.min("doc_id").alias("b"), F.count("*").alias("n")), ["node"], "n").select(F.col("doc_id").alias("a"), "b")
     clusters = components(compared.unionByName(tied_whole))
     links = _links(docs, clusters, percent, shingle, cluster_rows)
