@@ -174,7 +174,8 @@ def _paths(reps: DataFrame, trees: int, tokens: int, node_rows: int, depth: int)
             return small, level.select("node", "doc_id")
         wide = _with_heads(level.select("node", "doc_id"), reps.select("doc_id", "signature"))
         keys = [F.xxhash64("node", F.lit(c)) for c in (1, 2)]
-        level = wide.select("doc_id", F.explode(F.array(*[F.xxhash64(k, token(k)) for k in keys])).alias("node"))
+        # read twice, for the sizes and for the members: written once, not joined and branched twice
+        level = stash(wide.select("doc_id", F.explode(F.array(*[F.xxhash64(k, token(k)) for k in keys])).alias("node")), f"branches-{d}")
     raise AssertionError
 
 
