@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from tilefathom.llm import language_id, quality, toxicity
+from tilefathom.llm import gru, language_id, quality, toxicity
 from tilefathom.llm import textkernel as K
 from tilefathom.llm.gru import byte_matrix
 from tilefathom.llm.queries import op1_language_id, op6_toxicity, op9_quality
@@ -227,3 +227,37 @@ def test_quality_features_of_one_text():
     grams, low = {text[i : i + 3] for i in range(len(text) - 2)}, 1 << 15
     assert (half < low).sum() == len(grams) and ((half >= low) & (half < low + (1 << 14))).sum() == 3
     assert (half >= low + (1 << 14)).sum() == 3 + 3  # four bigrams, of which "one two" twice, and three trigrams
+
+
+def test_recurrent_layer_skips_only_masked_rows():
+    """Rows in any order, in both directions: states and gradients are those of each row alone."""
+    rng = np.random.default_rng(4)
+    p = gru.init_gru(rng, "x", 3)
+    length = np.array([2, 7, 1, 0, 7, 4])
+    gates, mask = rng.normal(size=(7, 6, 9)).astype(np.float32), np.arange(7)[:, None] < length
+    d_states = rng.normal(size=(7, 6, 3)).astype(np.float32)
+    for order in (np.arange(6), np.argsort(-length, kind="stable")):
+        for reverse in (False, True):
+            states, saved = gru.gru_forward(p, "x", gates[:, order], mask[:, order], reverse, keep=True)
+            grads, alone = {}, {}
+            d_gates = gru.gru_backward(p, "x", saved, mask[:, order], d_states[:, order], grads)
+            for place, row in enumerate(order):
+                n = length[row]
+                own, kept = gru.gru_forward(p, "x", gates[:n, [row]], mask[:n, [row]], reverse, keep=True)
+                d_own = d_states[:n, [row]].copy()
+                if n:
+                    assert np.allclose(states[:n, place], own[:, 0], atol=1e-6) and (reverse or np.allclose(states[n:, place], own[-1, 0], atol=1e-6))
+                    if not reverse:
+                        d_own[-1, 0] += d_states[n:, row].sum(axis=0)
+                    assert np.allclose(d_gates[:n, place], gru.gru_backward(p, "x", kept, mask[:n, [row]], d_own, alone)[:, 0], atol=1e-5)
+                assert not d_gates[n:, place].any()
+            assert all(np.allclose(grads[k], alone[k], atol=1e-5) for k in grads)
+
+
+def test_sums_at_equals_a_loop():
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 50):
+        index, rows, plain = rng.integers(0, 9, n), rng.normal(size=(n, 3)), np.ones((9, 3))
+        for i, r in zip(index, rows, strict=True):
+            plain[i] += r
+        assert np.allclose(gru.sums_at(np.ones((9, 3)), index, rows), plain)

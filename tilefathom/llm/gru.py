@@ -26,28 +26,35 @@ def init_gru(rng: np.random.Generator, name: str, hidden: int) -> Params:
     return {f"{name}.U": (rng.normal(size=(hidden, 3 * hidden)) / hidden**0.5).astype(np.float32), f"{name}.b": np.zeros(3 * hidden, np.float32)}
 
 
+def _live(mask: np.ndarray) -> np.ndarray:
+    """For each step how many rows reach up to the last one that isn't masked: few, where long rows come first."""
+    return np.where(mask.any(axis=1), mask.shape[1] - mask[:, ::-1].argmax(axis=1), 0)
+
+
 def gru_forward(p: Params, name: str, gates: np.ndarray, mask: np.ndarray, reverse: bool, keep: bool = False):
-    """States (steps, rows, hidden) from input gates (steps, rows, 3 * hidden); a masked step leaves the state. keep: also what backward needs."""
+    """States (steps, rows, hidden) from input gates (steps, rows, 3 * hidden); a masked step leaves the state, and only the rows up to the last live one are worked on. keep: also what backward needs."""
     U, b = p[f"{name}.U"], p[f"{name}.b"]
     steps, rows, h3 = gates.shape
     h = h3 // 3
     state = np.zeros((rows, h), np.float32)
     states = np.empty((steps, rows, h), np.float32)
     saved = []
-    full = mask.all(axis=1)
+    live = _live(mask)
     for t in range(steps - 1, -1, -1) if reverse else range(steps):
-        x = gates[t] + b
-        r = state @ U
+        n = live[t]
+        before = state[:n]
+        x = gates[t, :n] + b
+        r = before @ U
         zr = sigmoid(x[:, : 2 * h] + r[:, : 2 * h])
         z, reset = zr[:, :h], zr[:, h:]
         c = np.tanh(x[:, 2 * h :] + reset * r[:, 2 * h :])
-        new = c + z * (state - c)
-        if not full[t]:
-            new = np.where(mask[t][:, None], new, state)
+        new = c + z * (before - c)
+        if not mask[t, :n].all():
+            new = np.where(mask[t, :n, None], new, before)
         if keep:
-            saved.append((t, state, z, reset, c, r[:, 2 * h :]))
-        state = new
-        states[t] = state
+            saved.append((t, before, z, reset, c, r[:, 2 * h :]))
+        states[t, :n], states[t, n:] = new, state[n:]
+        state = states[t]
     return (states, saved) if keep else states
 
 
@@ -59,23 +66,35 @@ def gru_backward(p: Params, name: str, saved: list, mask: np.ndarray, d_states:
     carry = np.zeros(d_states.shape[1:], np.float32)
     dU, db = np.zeros_like(U), np.zeros(3 * h, np.float32)
     for t, before, z, reset, c, rc in reversed(saved):
-        d = d_states[t] + carry
-        m = mask[t][:, None]
+        n = len(z)
+        carry += d_states[t]
+        d = carry[:n]
+        m = mask[t, :n, None]
         active = np.where(m, d, 0)
         dz = active * (before - c) * z * (1 - z)
         dc = active * (1 - z) * (1 - c * c)
         dr = dc * rc * reset * (1 - reset)
         d_x = np.concatenate([dz, dr, dc], axis=1)
         d_r = np.concatenate([dz, dr, dc * reset], axis=1)
-        d_gates[t] = d_x
+        d_gates[t, :n] = d_x
         dU += before.T @ d_r
         db += d_x.sum(axis=0)
-        carry = np.where(m, active * z, d) + d_r @ U.T
+        carry[:n] = np.where(m, active * z, d) + d_r @ U.T
     for key, value in ((f"{name}.U", dU), (f"{name}.b", db)):
         grads[key] = grads.get(key, 0) + value
     return d_gates
 
 
+def sums_at(out: np.ndarray, index: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """out, with the rows of each index added up at its place."""
+    order = np.argsort(index, kind="stable")
+    index = index[order]
+    first = np.flatnonzero(np.append(True, index[1:] != index[:-1])) if len(index) else index
+    if len(first):
+        out[index[first]] += np.add.reduceat(rows[order], first, axis=0)
+    return out
+
+
 class Adam:
     def __init__(self, params: Params, rate: float):
         self.rate, self.step = rate, 0

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from . import textkernel as K
 from .frames import map_arrow
-from .gru import Adam, Params, byte_matrix, gru_backward, gru_forward, init_gru, memo_for, sigmoid
+from .gru import Adam, Params, byte_matrix, gru_backward, gru_forward, init_gru, memo_for, sigmoid, sums_at
 from .language_id import MOST_BYTES, units
 from .samples import labelled_texts, platt
 
@@ -96,7 +96,7 @@ class ToxicityNetwork:
         slots = {kind: self.slots(kind, keys[which]) for kind, keys in items.keys.items()}
         out = np.empty((len(start), 6 * self.h), np.float32)
         both = np.concatenate([self.p["wf.X"], self.p["wb.X"]], axis=1)
-        order = np.argsort(length, kind="stable")
+        order = np.argsort(-length, kind="stable")
         for i in range(0, len(order), rows):
             g = order[i : i + rows]
             at, mask = byte_matrix(items.data, start[g], length[g])
@@ -135,8 +135,11 @@ class ToxicityNetwork:
         mask = t < stop - start
         at = np.minimum(start + t, len(items.start) - 1)
         unique, where, back = np.unique(items.hashes[at.ravel()], return_index=True, return_inverse=True)
-        back = back.reshape(at.shape)
         word = at.ravel()[where]
+        order = np.argsort(-items.length[word], kind="stable")  # long words first, as the layer over bytes drops the others on its way
+        word, place = word[order], np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        back = place[back.reshape(at.shape)]
         data, bytes_there = byte_matrix(items.data, items.start[word], items.length[word])
         slots = {kind: self.slots(kind, keys[word]) for kind, keys in items.keys.items()}
         vectors, chars = self.word_vectors(data, bytes_there, slots, keep=True)
@@ -161,18 +164,14 @@ class ToxicityNetwork:
             d_gates = gru_backward(p, f"w{s}", runs[s][1], mask, np.ascontiguousarray(d_states[..., i * h : (i + 1) * h]), grads)
             grads[f"w{s}.X"] = np.tensordot(x, d_gates, axes=((0, 1), (0, 1)))
             d_x += d_gates @ p[f"w{s}.X"].T
-        d_vectors = np.zeros_like(vectors)
-        np.add.at(d_vectors, back[mask], d_x[mask])
+        d_vectors = sums_at(np.zeros_like(vectors), back[mask], d_x[mask])
         for i, (kind, own) in enumerate(slots.items()):
-            grads[kind] = np.zeros_like(p[kind])
-            np.add.at(grads[kind], own, d_vectors[:, 2 * self.c + i * self.width : 2 * self.c + (i + 1) * self.width])
+            grads[kind] = sums_at(np.zeros_like(p[kind]), own, d_vectors[:, 2 * self.c + i * self.width : 2 * self.c + (i + 1) * self.width])
         for i, s in enumerate(("f", "b")):
             d_end = np.zeros((*data.shape, self.c), np.float32)
             d_end[-1 if s == "f" else 0] = d_vectors[:, i * self.c : (i + 1) * self.c]
             d_gates = gru_backward(p, f"c{s}", chars[s][1], bytes_there, d_end, grads)
-            codes = np.zeros_like(p[f"c{s}.E"])
-            np.add.at(codes, data[bytes_there], d_gates[bytes_there])
-            grads[f"c{s}.E"] = codes
+            grads[f"c{s}.E"] = sums_at(np.zeros_like(p[f"c{s}.E"]), data[bytes_there], d_gates[bytes_there])
         adam.update(p, grads)
         return loss
 
@@ -237,7 +236,8 @@ class ToxicityNetwork:
                 weight = np.where(label[chosen] == 1, 0.5 / max(1, (label[chosen] == 1).sum()), 0.5 / max(1, (label[chosen] == 0).sum())) * len(chosen)
                 losses.append(float(np.mean([self.train_batch(items, items.window[g], items.stop[g], label[g], adam, w) for g, w in ((chosen[i : i + batch], weight[i : i + batch]) for i in range(0, len(chosen), batch))])))
             adam.rate = rate / (1 + turn)
-            logits = self.item_logits(items)
+            if turn + 1 < passes:
+                logits = self.item_logits(items)
         return losses
 
 
