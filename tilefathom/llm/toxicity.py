@@ -14,6 +14,7 @@ Null, empty or wordless texts score 0. Without texts of both labels, all score 0
 
 from __future__ import annotations
 
+import pickle
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -265,8 +266,16 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, label_col: str = "
         return None
     share = labels.filter(usable & F.col(label_col).isin(0, 1)).agg(F.avg(label_col)).first()[0]
     network = ToxicityNetwork()
-    context = docs.sparkSession.sparkContext
-    each = lambda learn, folds: context.parallelize(folds, len(folds)).map(learn).collect()  # noqa: E731  # a task for each network
+
+    def each(learn: Callable, folds: range) -> list:
+        """A task for each network, in workers that have let go of what other operators keep there."""
+
+        def one(part: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([pickle.dumps(learn(f)) for f in part.column(0).to_pylist()], pa.binary())], ["fold", "found"])
+
+        numbers = docs.sparkSession.range(0, len(folds), 1, len(folds))
+        return [pickle.loads(r["found"]) for r in sorted(map_arrow(numbers, one, "fold long, found binary").collect())]
+
     network.fit([r["text"].encode() for r in rows], y, share, each, **options)
     return network
 
