@@ -3,21 +3,25 @@
 from __future__ import annotations
 
 import ctypes
-from collections.abc import Callable
+import gc
 
 import pyarrow as pa
 
-_DROP: dict[str, Callable[[], None]] = {}
+_HELD: dict[str, dict] = {}
 
 
-def register(owner: str, drop: Callable[[], None]) -> None:
-    _DROP[owner] = drop
+def register(owner: str, held: dict) -> None:
+    _HELD[owner] = held
 
 
 def keep_only(owner: str | None) -> None:
-    for name, drop in _DROP.items():
-        if name != owner:
-            drop()
+    """Empty what others hold; if that was anything, its memory goes back to the system before the next operator takes its own."""
+    others = [held for name, held in _HELD.items() if name != owner and held]
+    for held in others:
+        held.clear()
+    if others:
+        gc.collect()  # memos refer to themselves
+        trim()
 
 
 def trim() -> None:

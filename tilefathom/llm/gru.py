@@ -140,7 +140,7 @@ class Memo:
 
 
 _MEMOS: dict[str, Memo] = {}
-caches.register("network", _MEMOS.clear)
+caches.register("network", _MEMOS)
 
 
 def memo_for(key: str, most: int) -> Memo:

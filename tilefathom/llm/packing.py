@@ -39,7 +39,7 @@ _CLOSING, _LETTERS = np.zeros(256, bool), np.zeros(256, bool)
 _CLOSING[list(b".,;:!?")] = True
 _LETTERS[[*range(0x41, 0x5B), *range(0x61, 0x7B)]] = True
 _LOADED: dict[str, "WordIds"] = {}
-caches.register("packing", _LOADED.clear)
+caches.register("packing", _LOADED)
 
 
 class WordIds:

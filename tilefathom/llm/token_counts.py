@@ -34,7 +34,7 @@ _OTHER_SPACE = re.compile("[\x1c-\x1f\x85\xa0 ᠎ -     　]")
 _PLAIN_SPACE = frozenset(" \t\n\r\x0b\x0c")
 MEMO_UNITS = 1_000_000
 _LOADED: dict[str, "Counter"] = {}
-caches.register("token_counts", _LOADED.clear)
+caches.register("token_counts", _LOADED)
 
 
 def load_tokenizer(path: str):
